@@ -46,9 +46,10 @@ class Trie:
                 if node == len(children):
                     children.append({})
             at[node] = keys[key]
-        base, check, value = [0] * 512, [-1] * 512, [-1] * 512
+        base, check, value = [0] * 1024, [-1] * 1024, [-1] * 1024
         check[0] = -2
-        place, free = {0: 0}, 1
+        # Nodes of one child fill the first gap; others look on from where the last one fitted.
+        place, free, hint = {0: 0}, 257, 1
         todo = [0]
         for node in todo:
             labels = sorted(children[node])
@@ -56,21 +57,10 @@ class Trie:
                 continue
             while check[free] != -1:
                 free += 1
-                if free + 512 > len(check):
-                    grow = len(check)
-                    base += [0] * grow
-                    check += [-1] * grow
-                    value += [-1] * grow
-            b = max(1, free - labels[0])
-            while True:
-                if b + 512 > len(check):
-                    grow = len(check)
-                    base += [0] * grow
-                    check += [-1] * grow
-                    value += [-1] * grow
-                if all(check[b + x] == -1 for x in labels):
-                    break
+            b = free - labels[0] if len(labels) == 1 else hint
+            while any(check[b + x] != -1 for x in labels):
                 b += 1
+            hint = hint if len(labels) == 1 else b
             s = place[node]
             base[s] = b
             for x in labels:
@@ -78,6 +68,9 @@ class Trie:
                 check[b + x], place[child] = s, b + x
                 value[b + x] = at.get(child, -1)
                 todo.append(child)
+            if max(b, free) + 768 > len(check):
+                for array, blank in ((base, 0), (check, -1), (value, -1)):
+                    array += [blank] * len(array)
         # A node without children keeps base 0; check never names it, so no walk goes on.
         return cls(np.array(base, dtype=np.int32), np.array(check, dtype=np.int32), np.array(value, dtype=np.int32))
 
@@ -251,10 +244,8 @@ class Vocabulary:
 
 def encode_documents(docs: DataFrame, vocabulary: Vocabulary, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_tokens, token_ids, round_trip (decoding gives the text back; null counts as empty) of every row."""
-    shared = docs.sparkSession.sparkContext.broadcast(vocabulary)
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        v = shared.value
+        v = vocabulary
         for batch in steps(batches, 2_500_000):
             texts = batch.column("text").to_pylist()
             edges, ids = v.encode(texts)
