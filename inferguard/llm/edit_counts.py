@@ -20,7 +20,7 @@ from .common import steps
 
 CUT = re.compile(r"(?<=\S) (?=\S)")
 #: Characters of a leaf, about; a stretch without a safe cut stays whole.
-LEAF = 400
+LEAF = 160
 #: Fixed value: the public pattern that goes with the rank files.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
