@@ -102,7 +102,7 @@ def brute() -> dict[str, str]:
         "s_greedy_bounded": mapping_rows(w, bf.suppress(w, r3, limit=2)),
         "l_suppressed_share": values({"kind": "VARCHAR", "share": "DOUBLE"}, [(k, round(x, 6)) for k, x in share]),
         "t_specialize": mapping_rows(w, lost),
-        "t_specialize_trace": values({"step": "INTEGER", "gain": "DOUBLE", "loss": "DOUBLE", "net": "DOUBLE", "n_victims": "INTEGER"}, [(k, round(float(t[1] + _cost(w, t)), 6), round(float(_cost(w, t)), 6), round(float(t[1]), 6), len(t[3])) for k, t in enumerate(trace, 1)]),
+        "t_specialize_trace": values({"step": "INTEGER", "gain": "DOUBLE", "loss": "DOUBLE", "net": "DOUBLE", "n_victims": "INTEGER"}, [(k, round(float(t[1]), 6), round(float(_cost(w, t)), 6), round(float(t[1] - _cost(w, t)), 6), len(t[3])) for k, t in enumerate(trace, 1)]),
         "w_length": values(POINT, [r for k in (2, 3) for r in point(world(max_len=k), str(k), half)]),
         "w_rho": values(POINT, [r for x in ("0.3", "0.7") for r in point(w, x, Fraction(x))]),
         "w_fanout": values(POINT, [r for f in (2, 8) for r in point(world(fanout=f), str(f), half, ("specialize",))]),
