@@ -33,7 +33,7 @@ REPORTS = frozenset("said says wrote quoted claimed alleged called sagte schrieb
 OTHER, INSULT, THREAT, TARGET, NEGATION, REPORT, END = range(7)
 EDGE = re.compile(r"^[^\w]+|[^\w]+$")
 STEMS = (4, 5, 6)
-DEFAULT = {"insult": 2.5, "threat": 1.0, "reported": -0.5, "negated": -0.5, "aimed": 0.5, "bias": -5.0}
+DEFAULT = {"insult": 5.0, "threat": 2.0, "reported": -1.0, "negated": -1.0, "aimed": 1.0, "bias": -3.0}
 
 
 class Transducer:
@@ -138,7 +138,7 @@ def prior() -> np.ndarray:
     return w
 
 
-def regress(x: np.ndarray, y: np.ndarray, strength: float = 0.5, rounds: int = 40) -> np.ndarray:
+def regress(x: np.ndarray, y: np.ndarray, strength: float = 0.1, rounds: int = 40) -> np.ndarray:
     """Logistic regression by Newton steps, pulled towards the grammar's default weights."""
     w0 = prior()
     w = w0.copy()
