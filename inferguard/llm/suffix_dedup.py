@@ -17,6 +17,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import discard, free_shuffles, steps, stored
@@ -81,20 +82,27 @@ def _leftmost(h: np.ndarray, least: np.ndarray, places: np.ndarray, width: int)
 
 
 def suffix_order(codes: np.ndarray, depth: int) -> np.ndarray:
-    """Positions sorted by their next ``depth`` codes at least, ties by position (prefix doubling)."""
-    n = len(codes)
-    rank, span = codes.astype(np.int64), 1
+    """Positions sorted by their next ``depth`` codes at least (prefix doubling; codes are under 512).
+
+    The first sort takes seven codes at once. How ties beyond the depth fall doesn't matter: the
+    intervals of strings up to the depth are the same.
+    """
+    n, span = len(codes), 7
+    padded = np.concatenate([codes.astype(np.int64), np.zeros(span, dtype=np.int64)])
+    key = padded[:n].copy()
+    for k in range(1, span):
+        key = key * 512 + padded[k : k + n]
     while True:
-        second = np.zeros(n, dtype=np.int64)
-        second[: max(0, n - span)] = rank[span:] + 1
-        key = rank * (int(rank.max(initial=0)) + 2) + second
-        order = np.argsort(key, kind="stable")
-        span *= 2
-        steps_up = np.r_[0, np.cumsum(key[order][1:] != key[order][:-1])]
+        order = np.argsort(key)
+        along = key[order]
+        steps_up = np.r_[0, np.cumsum(along[1:] != along[:-1])]
         rank = np.empty(n, dtype=np.int64)
         rank[order] = steps_up
         if span >= depth or (n and steps_up[-1] == n - 1):
             return order
+        key = rank * (int(steps_up[-1]) + 2)
+        key[: max(0, n - span)] += rank[span:] + 1
+        span *= 2
 
 
 def repeated_starts(contexts: list[bytes], length: int = LENGTH) -> list[np.ndarray]:
@@ -112,7 +120,7 @@ def repeated_starts(contexts: list[bytes], length: int = LENGTH) -> list[np.ndar
     codes[np.r_[0, first + sizes]] = 0  # ends of contexts; a zero byte of a text is code 1
     n = len(codes)
     order = suffix_order(codes, length + 1)
-    before = codes[order - 1]  # of position 0, the last end
+    before = codes[order - 1].astype(np.int16)  # of position 0, the last end
     counts = np.bincount(codes, minlength=258)
     follow = np.empty(n, dtype=np.int64)  # where the suffix one longer to the left stands
     by = np.argsort(before, kind="stable")
@@ -181,7 +189,10 @@ def _anchor_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    sent: set[tuple[int, int]] = set()  # contexts that this task has given already; their copies go without bytes
     for batch in steps(batches, 400_000):
+        if len(sent) > 300_000:
+            sent.clear()
         rows: list[tuple] = []
         for row, text, wanted in zip(batch.column("row").to_pylist(), batch.column("text").to_pylist(), batch.column("anchors").to_pylist()):
             raw = (text or "").encode()
@@ -189,7 +200,9 @@ def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             hit = np.isin(keys, np.array(wanted, dtype=np.int64))
             for k, a, n in zip(keys[hit].tolist(), first[hit].tolist(), many[hit].tolist()):
                 piece = raw[a : a + n + LENGTH - 1]
-                rows.append((k, xxhash.xxh3_64_intdigest(piece) - (1 << 63), row, a, n, piece))
+                same = xxhash.xxh3_64_intdigest(piece) - (1 << 63)
+                rows.append((k, same, row, a, n, None if (k, same) in sent else piece))
+                sent.add((k, same))
         if rows:
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()))], ["anchor", "same", "row", "at", "n", "context"])
 
@@ -229,11 +242,12 @@ def _removed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             raw = (text or "").encode()
             n, spans, kept = len(raw), 0, raw
             if places:
-                ends = np.zeros(n + 1, dtype=np.int64)
+                begin, end = [], []
                 for p in places:
-                    runs = np.array(p["runs"], dtype=np.int64).reshape(-1, 2) + p["at"]
-                    np.add.at(ends, runs[:, 0], 1)
-                    np.add.at(ends, runs[:, 1] + LENGTH - 1, -1)
+                    at, runs = p["at"], p["runs"]
+                    begin += [at + x for x in runs[::2]]
+                    end += [at + x + LENGTH - 1 for x in runs[1::2]]
+                ends = np.bincount(begin, minlength=n + 1) - np.bincount(end, minlength=n + 1)
                 gone = np.cumsum(ends[:n]) > 0
                 spans = int(np.count_nonzero(np.diff(np.r_[False, gone].astype(np.int8)) == 1))
                 kept = np.frombuffer(raw, dtype=np.uint8)[~gone].tobytes()
@@ -257,29 +271,28 @@ def steps_of_contexts(batches):
 def repeats(rows: DataFrame, group_limit: int = 16_000_000) -> DataFrame:
     """(row, places): for rows (row, text) the repeated window starts as (at, runs) pieces."""
     spark = rows.sparkSession
-    seen = stored(rows.mapInArrow(_anchor_rows, "anchor long, row long"), "anchors")
-    twice = seen.groupBy("anchor").count().where("count > 1").select("anchor")
-    wanted = seen.join(twice, "anchor").groupBy("row").agg(F.collect_set("anchor").alias("anchors"))
+    seen = rows.mapInArrow(_anchor_rows, "anchor long, row long")
+    twice = seen.withColumn("n", F.count("*").over(W.partitionBy("anchor"))).where("n > 1")
+    wanted = twice.groupBy("row").agg(F.collect_set("anchor").alias("anchors"))
     contexts = stored(rows.join(wanted, "row").select("row", "text", "anchors").mapInArrow(_contexts, "anchor long, same long, row long, at int, n int, context binary"), "contexts")
-    discard(seen)
-    free_shuffles(spark)
-    folded = contexts.groupBy("anchor", "same").agg(F.count("*").alias("weight"), F.first("context").alias("context"))
-    folded = stored(folded.repartition("anchor").sortWithinPartitions("anchor", "same"), "folded")
     free_shuffles(spark)
-    large = folded.groupBy("anchor").agg(F.sum(F.length("context")).alias("size")).where(F.col("size") > group_limit).select("anchor")
-    small = folded
-    cut = None
+    # Sizes need no bytes: few anchors have more distinct contexts than a task should take.
+    sizes = contexts.groupBy("anchor", "same").agg(F.max("n").alias("n")).groupBy("anchor").agg(F.sum(F.col("n") + LENGTH - 1).alias("size"))
+    large = stored(sizes.where(F.col("size") > group_limit).select("anchor"), "large")
+    fold = lambda df: df.groupBy("anchor", "same").agg(F.count("*").alias("weight"), F.first("context", ignorenulls=True).alias("context"))
+    small, cut = contexts, None
     if not large.isEmpty():
-        large = stored(large, "large")
-        small = folded.join(large, "anchor", "left_anti")
-        windows = folded.join(large, "anchor").mapInArrow(_windows, "anchor long, same long, start int, key binary, weight long")
+        small = contexts.join(large, "anchor", "left_anti")
+        windows = fold(contexts.join(large, "anchor")).mapInArrow(_windows, "anchor long, same long, start int, key binary, weight long")
         again = windows.groupBy("key").agg(F.sum("weight").alias("n")).where("n > 1").select("key")
         cut = windows.join(again, "key").select("anchor", "same", F.array("start", F.col("start") + 1).alias("runs"))
-    result = small.repartition("anchor").sortWithinPartitions("anchor", "same").mapInArrow(_expand, "anchor long, same long, runs array<int>")
+    # One exchange brings an anchor's contexts together; folding them then needs none.
+    folded = fold(small.select("anchor", "same", "context").repartition("anchor")).sortWithinPartitions("anchor", "same")
+    result = folded.mapInArrow(_expand, "anchor long, same long, runs array<int>")
     result = stored(result if cut is None else result.unionByName(cut), "repeats")
+    free_shuffles(spark)
     places = contexts.select("anchor", "same", "row", "at").join(result, ["anchor", "same"])
     out = stored(places.groupBy("row").agg(F.collect_list(F.struct("at", "runs")).alias("places")), "places")
-    discard(folded)
     discard(contexts)
     free_shuffles(spark)
     return out
