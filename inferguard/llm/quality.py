@@ -113,5 +113,8 @@ def quality_cascade(docs: DataFrame, text_col: str = "text", rules: list[Rule] |
     """
     rules = standard_rules() if rules is None else rules
     order = [m.rule for m in measure(docs, rules, text_col=text_col)]
-    counted = with_counters(docs, text_col).withColumn("base_failed", base_failed())
-    return counted.withColumn("kept", F.when(F.col("base_failed"), False).otherwise(verdict(order).isNull())).drop("q_text", "q_words", "q_lines")
+    counted = with_counters(docs.drop("kept"), text_col).withColumn("base_failed", base_failed())
+    kept = F.when(F.col("base_failed"), False).otherwise(verdict(order).isNull())
+    # A generator of one row: a filter on ``kept`` stays above it. Pushed below, it would repeat every counter's
+    # expression inside the lambdas that use it.
+    return counted.select("*", F.explode(F.array(kept)).alias("kept")).drop("q_text", "q_words", "q_lines")
