@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORDS, discard, free_shuffles, shared_dir, steps, stored, text_rows
+from .common import discard, free_shuffles, shared_dir, steps, stored, text_rows
 
 WINDOW, SHINGLE = 13, 4
 
@@ -33,13 +33,18 @@ class WordHash(dict):
         super().__init__()
         self.seed = seed
 
-    def __missing__(self, word: str) -> int:
+    def __missing__(self, word: bytes) -> int:
         if len(self) > 300_000:
             self.clear()
         self[word] = h = xxhash.xxh3_64_intdigest(word, self.seed)
         return h
 
 
+def words_of(text: str | None) -> list[bytes]:
+    """Words as UTF-8: bytes split at exactly the six ASCII white-space characters."""
+    return text.encode().split() if text else []
+
+
 def rolled(codes: np.ndarray, width: int, factor: int) -> np.ndarray:
     """Polynomial hash of every run of ``width`` codes, mixed; modulo 2**64."""
     n = len(codes) - width + 1
@@ -57,13 +62,12 @@ class Windows:
     """Windows and anchors of some texts, by position in their joined words."""
 
     def __init__(self, texts: list[str | None], memo: WordHash, second: WordHash | None = None):
-        words = [WORDS.findall(t) if t else [] for t in texts]
-        self.words = words
+        words = list(map(words_of, texts))
         self.sizes = np.array([len(w) for w in words], dtype=np.int64)
         self.first = np.cumsum(self.sizes) - self.sizes
         flat = [w for ws in words for w in ws]
-        self.codes = np.array(list(map(memo.__getitem__, flat)), dtype=np.uint64)
-        self.other = np.array(list(map(second.__getitem__, flat)), dtype=np.uint64) if second is not None else None
+        self.codes = np.fromiter(map(memo.__getitem__, flat), np.uint64, len(flat))
+        self.other = np.fromiter(map(second.__getitem__, flat), np.uint64, len(flat)) if second is not None else None
         shingles = rolled(self.codes, SHINGLE, 0xD6E8FEB86659FD93)
         n = max(0, len(flat) - WINDOW + 1)
         least, at = shingles[:n].copy(), np.arange(n)
@@ -101,13 +105,9 @@ def _candidate_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordB
         lists = batch.column("anchors")
         flat = lists.flatten().to_numpy(zero_copy_only=False)
         owner = np.repeat(np.arange(batch.num_rows), np.diff(lists.offsets.to_numpy()))
-        # (document, anchor) pairs are compared as one structured key.
-        kind = np.dtype([("d", "<i8"), ("a", "<i8")])
-        have = np.empty(len(w.doc), dtype=kind)
-        have["d"], have["a"] = w.doc, w.anchor
-        want = np.empty(len(flat), dtype=kind)
-        want["d"], want["a"] = owner, flat
-        wanted = np.isin(have, want)
+        # (document, anchor) pairs are compared by one mixed number: a chance agreement adds a window to verify, and loses none.
+        spread = np.uint64(0x9E3779B97F4A7C15)
+        wanted = np.isin(w.anchor.view(np.uint64) + w.doc.astype(np.uint64) * spread, flat.view(np.uint64) + owner.astype(np.uint64) * spread)
         a, b = w.fingerprints(wanted)
         doc = w.doc[wanted]
         yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(ids[doc]), pa.array((w.start[wanted] - w.first[doc]).astype(np.int32)), pa.array(fresh[doc])], ["h1", "h2", "doc_id", "at", "fresh"])
@@ -117,7 +117,7 @@ def _kept(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in steps(batches):
         out = []
         for text, starts in zip(batch.column("text").to_pylist(), batch.column("starts").to_pylist()):
-            words = WORDS.findall(text) if text else []
+            words = words_of(text)
             n = len(words)
             if starts:
                 drop = np.zeros(n + 1, dtype=np.int32)
@@ -126,7 +126,7 @@ def _kept(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 np.add.at(drop, at + WINDOW, -1)
                 covered = np.cumsum(drop[:n]) > 0
                 words = [w for w, c in zip(words, covered.tolist()) if not c]
-            out.append((n, n - len(words), hashlib.sha256(" ".join(words).encode()).hexdigest()))
+            out.append((n, n - len(words), hashlib.sha256(b" ".join(words)).hexdigest()))
         n, gone, sha = zip(*out)
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(sha)], ["doc_id", "n_words", "n_removed", "kept_sha256"])
 
