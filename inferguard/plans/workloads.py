@@ -51,6 +51,8 @@ def run_point(name: str, spark: SparkSession, sf_dir: str, *, param: str = "", v
         except LevelBudgetExceeded as e:
             rows.append((name, param, value, method, n, len(c.names), None, None, None, None, time.perf_counter() - began, str(e)))
             continue
+        # Seconds run to the end of publishing: choosing the mapping alone would be free for the naive baseline.
+        m.apply(data.baskets).write.format("noop").mode("overwrite").save()
         gone = m.suppressed
         rows.append((name, param, value, method, n, len(c.names), round(float(m.avg_loss()), 6), len(gone & c.sensitive), len(gone - c.sensitive), len(set(m.target.values())), time.perf_counter() - began, ""))
     data.release()
