@@ -51,6 +51,18 @@ def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chosen.select("doc_id", F.col("mix_source").alias("source"), F.col("mix_lang").alias("lang"), F.col("mix_topic").alias("topic"), F.col("mix_tokens").alias("n_tokens"), F.round("probability", 6).alias("probability"))
 
 
+def op8_mixing_bounded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op8_mixing with what full cells cannot give passed on to the others; its SQL has no such step."""
+    out = mixing.calibrated(documents(spark, sf_dir).select("doc_id", "text", "lang", "source"), bounded=True).where("chosen")
+    return out.select("doc_id", F.col("mix_source").alias("source"), F.col("mix_lang").alias("lang"), F.col("mix_topic").alias("topic"), F.col("mix_tokens").alias("n_tokens"), F.round("probability", 6).alias("probability"))
+
+
+def op8_mixing_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Asked, reachable and fitted share of every label, and whether the asked one is met."""
+    raked = mixing.rake_within(mixing.cells_of(mixing.described(documents(spark, sf_dir).select("doc_id", "text", "lang", "source"))))
+    return mixing.target_report(raked).select("dimension", "label", "n_tokens", *[F.round(c, 6).alias(c) for c in ("asked", "reachable", "fitted")], "met")
+
+
 def op9_edits(spark: SparkSession, sf_dir: str) -> DataFrame:
     return edit_counts.edited_counts(documents(spark, sf_dir), edit_counts.sample_script(F.col("text")), edit_counts.load_ranks(f"{TOKENIZERS}/byte_bpe_50k.tiktoken"))
 
@@ -60,7 +72,7 @@ def op10_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_pieces, op2_langid, op3_windows, op4_suffixes, op5_quality, op6_toxicity, op7_simhash, op8_mixing, op9_edits, op10_exact)}
+    return {f.__name__: f for f in (op1_pieces, op2_langid, op3_windows, op4_suffixes, op5_quality, op6_toxicity, op7_simhash, op8_mixing, op8_mixing_bounded, op8_mixing_targets, op9_edits, op10_exact)}
 
 
 QUALITY_SQL = r"""

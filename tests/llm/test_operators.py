@@ -152,6 +152,29 @@ def test_mixing_meets_targets(spark):
     assert share["s0"] == pytest.approx(0.8, abs=1e-3)
 
 
+def test_bounded_mixing_draws_what_full_cells_cannot_give(spark):
+    r = random.Random(8)
+    rows = []
+    for i in range(6000):  # one hot source; contacts are few, so their share cannot be reached
+        text = " ".join(r.choices(["alpha", "beta", "gamma"], k=r.randint(5, 15))) + (" a@b" if r.random() < 0.02 else "")
+        rows.append((i, text, "en" if r.random() < 0.8 else "de", "hot" if r.random() < 0.9 else f"s{r.randint(0, 2)}"))
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    seen = mixing.described(docs)
+    raked = mixing.rake_within(mixing.cells_of(seen))
+    assert raked.where("weight > tokens * (1 + 1e-9)").isEmpty()
+    report = {(x["dimension"], x["label"]): x for x in mixing.target_report(raked).collect()}
+    assert all(x["fitted"] == pytest.approx(x["reachable"], abs=1e-5) for x in report.values())
+    assert not report["topic", "contact"]["met"] and report["lang", "de"]["met"]
+    drawn = mixing.calibrated(docs, bounded=True).where("chosen").select("mix_source", "mix_topic", "mix_tokens").toPandas()
+    total = seen.agg(F.sum("mix_tokens")).first()[0]
+    assert drawn.mix_tokens.sum() / total == pytest.approx(0.5, abs=0.02)
+    for d in ("source", "topic"):
+        for label, n in drawn.groupby(f"mix_{d}").mix_tokens.sum().items():
+            assert n / drawn.mix_tokens.sum() == pytest.approx(report[d, label]["reachable"], abs=0.02)
+    lost = mixing.calibrated(docs).where("chosen").agg(F.sum("mix_tokens")).first()[0]
+    assert lost / total < 0.48
+
+
 def test_pieces_match_brute_force_and_round_trip(texts):
     chars = sorted({c for t in texts for c in t or ""} - set("▁梦"))
     r = random.Random(7)
