@@ -25,6 +25,14 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     return simhash.near_dedup(docs).select(*docs.columns)
 
 
+def drop_similar(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return simhash.similar_dedup(docs).select(*docs.columns)
+
+
+def mix_sources_bounded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return mixing.calibrated(docs, bounded=True).where("chosen").select(*docs.columns)
+
+
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return mixing.calibrated(docs).where("chosen").select(*docs.columns)
 
@@ -41,14 +49,21 @@ STAGES = [
     ("SentencePiece encoding and decoding", encode_pieces),
 ]
 
+#: The stages whose near-dedup finds Jaccard 0.8 of five words and whose mix passes on what full cells lack.
+WHOLE_STAGES = [*STAGES[:2], ("Jaccard near-dedup", drop_similar), ("mixing within the cells", mix_sources_bounded), STAGES[4]]
+
 #: Fingerprints and segmentation have no SQL; tests/llm compares run() with a brute-force version.
 ORACLE_SQL = None
 
 
-def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+def run(spark: SparkSession, sf_dir: str, stages: list = STAGES) -> DataFrame:
     docs = documents(spark, sf_dir)
-    for i, (_, stage) in enumerate(STAGES):
+    for i, (_, stage) in enumerate(stages):
         docs = stage(spark, docs, sf_dir)
-        if i + 1 < len(STAGES):
+        if i + 1 < len(stages):
             docs = stored(docs, f"stage-{i}")
     return docs
+
+
+def run_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return run(spark, sf_dir, WHOLE_STAGES)

@@ -175,3 +175,116 @@ def near_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     kept = near_components(docs, id_col, text_col, max_bits).where("doc_id = component_id").select(F.col("doc_id").alias("__id")).distinct()
     known = docs[id_col].cast("long")
     return docs.join(kept, known == kept["__id"], "left_semi").unionByName(docs.where(F.col(id_col).isNull()))
+
+
+#: Rows of a MinHash band and bands: a pair at Jaccard 0.8 shares no band once in 2 million times.
+BAND_ROWS, BANDS = 6, 48
+
+
+def shingle_set(text: str | None, width: int) -> np.ndarray:
+    """Sorted distinct 64-bit hashes of the word ``width``-shingles; a shorter text is one shingle."""
+    words = WORDS.findall(text.translate(LOWER)) if text else []
+    grams = {" ".join(words[k : k + width]) for k in range(max(1, len(words) - width + 1))} if words else ()
+    return np.sort(np.fromiter((xxhash.xxh64_intdigest(g, 42) for g in grams), dtype="<u8", count=len(grams)))
+
+
+def band_batches(width: int, keyed: bool):
+    """Worker function: texts -> (doc_id, node, keys) or (doc_id, node, shingles); node is a digest of the shingle set."""
+    draw = np.random.default_rng(42)
+    factors, shifts = (draw.integers(0, 1 << 64, BAND_ROWS * BANDS, dtype=np.uint64) | np.uint64(1) for _ in range(2))
+    mixers = draw.integers(0, 1 << 64, BAND_ROWS, dtype=np.uint64) | np.uint64(1)
+    salts = draw.integers(0, 1 << 64, BANDS, dtype=np.uint64)
+
+    def keys(found: np.ndarray) -> np.ndarray:
+        least = np.full(len(factors), ALL, dtype=np.uint64)
+        for lo in range(0, len(found), 4096):
+            least = np.minimum(least, (found[lo : lo + 4096, None] * factors + shifts).min(axis=0))
+        return ((least.reshape(BANDS, BAND_ROWS) >> np.uint64(7)) * mixers).sum(axis=1, dtype=np.uint64) ^ salts
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in steps(batches):
+            nodes, rest = [], []
+            for text in batch.column("text").to_pylist():
+                found = shingle_set(text, width)
+                nodes.append(signed(xxhash.xxh64_intdigest(found.tobytes(), 7)) if len(found) else 0)
+                rest.append((keys(found).view(np.int64) if len(found) else found.view(np.int64)) if keyed else found.tobytes())
+            column = pa.array(rest, pa.list_(pa.int64())) if keyed else pa.array(rest, pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(nodes, pa.int64()), column], ["doc_id", "node", "keys" if keyed else "shingles"])
+
+    return run
+
+
+def spanning(sets: list[np.ndarray], similarity: float) -> list[tuple[int, int]]:
+    """Links (i, j) of ``sets`` at Jaccard ``similarity`` or more that span their connected groups; exact."""
+    flat, owner = np.unique(np.concatenate(sets), return_inverse=True)[1], np.repeat(np.arange(len(sets)), [len(x) for x in sets])
+    sizes, mark = np.bincount(owner, minlength=len(sets)), np.zeros(flat.max() + 1, dtype=bool)
+    bounds = np.r_[0, np.cumsum(sizes)]
+    at, left, out = flat, np.ones(len(sets), dtype=bool), []
+    for first in range(len(sets)):
+        if not left[first]:
+            continue
+        left[first], queue = False, [first]
+        while queue and left.any():
+            seed = queue.pop()
+            mine = flat[bounds[seed] : bounds[seed + 1]]
+            mark[mine] = True
+            both = np.bincount(owner[mark[at]], minlength=len(sets))
+            mark[mine] = False
+            near = np.flatnonzero(left & (both >= similarity * (sizes + sizes[seed] - both) - 1e-9))
+            if len(near):
+                left[near] = False
+                out += [(seed, int(j)) for j in near]
+                queue += near.tolist()
+                stay = left[owner]
+                at, owner = at[stay], owner[stay]
+    return out
+
+
+def verifier(similarity: float):
+    """Worker function: rows (root, node, shingles) in order of root -> spanning links (a, b) of nodes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        root, nodes, sets = None, [], []
+
+        def close():
+            found = spanning(sets, similarity) if len(sets) > 1 else []
+            return pa.RecordBatch.from_arrays([pa.array([nodes[i] for i, _ in found], pa.int64()), pa.array([nodes[j] for _, j in found], pa.int64())], ["a", "b"])
+
+        for batch in batches:
+            for r, node, shingles in zip(*(batch.column(c).to_pylist() for c in ("root", "node", "shingles"))):
+                if r != root:
+                    yield close()
+                    root, nodes, sets = r, [], []
+                nodes.append(node)
+                sets.append(np.frombuffer(shingles, dtype="<u8"))
+        yield close()
+
+    return run
+
+
+def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8) -> DataFrame:
+    """(doc_id, component_id) of documents with an id: linked at exact Jaccard ``similarity`` of word shingles.
+
+    MinHash bands give rough groups, linear in the documents; the shingle sets of a rough group
+    meet in one worker, which compares them exactly. Equal sets are one node.
+    """
+    docs = docs.where(F.col(id_col).isNotNull())
+    rows = stored(text_rows(docs, id_col, text_col).mapInArrow(band_batches(width, True), "doc_id long, node long, keys array<long>"), "bands")
+    nodes = stored(rows.groupBy("node").agg(F.min("doc_id").alias("least"), F.first("keys").alias("keys")), "nodes")
+    keyed = nodes.select("node", F.explode("keys").alias("key"))
+    shared = keyed.groupBy("key").agg(F.min("node").alias("b"), F.max("node").alias("most")).where("b <> most")
+    rough = stored(components(keyed.join(shared, "key").where("node <> b").select(F.col("node").alias("a"), "b")), "rough")
+    members = rows.join(rough, "node").select("doc_id").distinct()
+    texts = text_rows(docs, id_col, text_col).join(members, "doc_id", "left_semi")
+    sets = texts.mapInArrow(band_batches(width, False), "doc_id long, node long, shingles binary").dropDuplicates(["node"]).join(rough, "node").select("root", "node", "shingles")
+    found = stored(sets.repartition("root").sortWithinPartitions("root").mapInArrow(verifier(similarity), "a long, b long"), "links")
+    named = nodes.select("node", "least").join(components(found), "node", "left").withColumn("root", F.coalesce("root", "node"))
+    ids = named.groupBy("root").agg(F.min("least").alias("component_id"))
+    return rows.select("doc_id", "node").join(named.select("node", "root").join(ids, "root").select("node", "component_id"), "node").select("doc_id", "component_id")
+
+
+def similar_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8) -> DataFrame:
+    """As ``near_dedup``, by exact Jaccard of word shingles."""
+    kept = similar_components(docs, id_col, text_col, width, similarity).where("doc_id = component_id").select(F.col("doc_id").alias("__id")).distinct()
+    known = docs[id_col].cast("long")
+    return docs.join(kept, known == kept["__id"], "left_semi").unionByName(docs.where(F.col(id_col).isNull()))

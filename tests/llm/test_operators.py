@@ -152,6 +152,32 @@ def test_mixing_meets_targets(spark):
     assert share["s0"] == pytest.approx(0.8, abs=1e-3)
 
 
+def test_similar_dedup_finds_every_pair(spark):
+    r = random.Random(9)
+    texts = []
+    for k in range(60):  # copies with 0 to 8 changed words of 120: Jaccard on both sides of 0.8
+        words = [f"w{r.randint(0, 3000)}" for _ in range(120)]
+        for n in range(r.randint(1, 5)):
+            other = list(words)
+            for at in r.sample(range(120), n * 2):
+                other[at] = f"x{k}{n}{at}"
+            texts.append(" ".join(other))
+    texts += [None, "", "one two", "ONE two"]
+    r.shuffle(texts)
+    sets = [frozenset(simhash.shingle_set(t, 5).tolist()) for t in texts]
+    root = list(range(len(texts)))
+    for j in range(len(texts)):
+        for i in range(j):
+            if sets[i] == sets[j] or len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                root = [min(root[i], root[j]) if x in (root[i], root[j]) else x for x in root]
+    got = {x["doc_id"]: x["component_id"] for x in simhash.similar_components(table(spark, texts)).collect()}
+    assert got == dict(enumerate(root)) and len(set(root)) < len(texts) - 40
+    assert {x["doc_id"] for x in simhash.similar_dedup(table(spark, texts)).collect()} == set(root)
+    assert simhash.near_dedup(table(spark, texts)).count() > len(set(root))
+    assert simhash.similar_dedup(table(spark, [])).count() == 0
+    assert simhash.similar_dedup(table(spark, ["a b", "a b", None], [None, 3, None])).count() == 3
+
+
 def test_bounded_mixing_draws_what_full_cells_cannot_give(spark):
     r = random.Random(8)
     rows = []
