@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from contextvars import ContextVar
 from fractions import Fraction
 
 from pyspark.sql import DataFrame, SparkSession
@@ -29,8 +30,25 @@ def names_of(items: DataFrame, col: str):
     return F.concat_ws("|", F.transform(col, lambda x: F.element_at(table, x))), table
 
 
+#: Longest basket of the queries whose SQL keeps that many items at most; their ``_whole`` versions lift it.
+LIMIT: ContextVar = ContextVar("longest basket", default={})
+
+
 def e1(spark, sf_dir, **options):
-    return src.dataset(spark, sf_dir, **options)
+    return src.dataset(spark, sf_dir, **(options | LIMIT.get()))
+
+
+def whole(f):
+    """The same query over baskets of every length."""
+
+    def run(spark, sf_dir):
+        token = LIMIT.set({"max_len": None})
+        try:
+            return f(spark, sf_dir)
+        finally:
+            LIMIT.reset(token)
+
+    return run
 
 
 def named_rules(data: src.Dataset, df: DataFrame) -> DataFrame:
@@ -79,13 +97,13 @@ def m_profile(spark, sf_dir):
 
 @query
 def m_public_adversary(spark, sf_dir):
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     return named_rules(data, rules.violations(data.folded(), data.catalog().sensitive, 0.3, max_size=2, antecedent_domain="public"))
 
 
 @query
 def m_quick_reject(spark, sf_dir):
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     return named_rules(data, rules.quick_violation(data.folded(), data.catalog().sensitive, 0.5))
 
 
@@ -150,7 +168,7 @@ def l_split_gain(spark, sf_dir):
 
 @query
 def l_payoff(spark, sf_dir):
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     v = suppress.violators_at(data.folded(), data.catalog().sensitive, Fraction(3, 10), 3)
     return loss.payoff(v, data.items).select("item", "n_rules", "support", F.round("payoff", 6).alias("payoff"))
 
@@ -168,7 +186,7 @@ def l_suppressed_share(spark, sf_dir):
 
 @query
 def l_inject_loss(spark, sf_dir):
-    data = e1(spark, sf_dir, max_len=3)
+    data = e1(spark, sf_dir, max_len=None)
     noisy = inject.keep_and_inject(data.baskets, sorted(data.catalog().names), 0.5)
     return loss.inject_loss(noisy, all_items_tree(data)).select(F.round("avg_loss", 6).alias("avg_loss"))
 
@@ -197,12 +215,12 @@ def s_greedy_bounded(spark, sf_dir):
 
 @query
 def s_greedy_sensitive_only(spark, sf_dir):
-    return _mapping(suppress.greedy_suppress(e1(spark, sf_dir), 0.3, victims="sensitive"), spark)
+    return _mapping(suppress.greedy_suppress(e1(spark, sf_dir, max_len=None), 0.3, victims="sensitive"), spark)
 
 
 @query
 def s_exhaustive(spark, sf_dir):
-    return _mapping(suppress.exhaustive_suppress(e1(spark, sf_dir, encoding="E2")), spark)
+    return _mapping(suppress.exhaustive_suppress(e1(spark, sf_dir, encoding="E2", max_len=None)), spark)
 
 
 @query
@@ -213,14 +231,14 @@ def s_hide_all(spark, sf_dir):
 @query
 def s_residual(spark, sf_dir):
     """Rules at or above rho after greedy suppression: none."""
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     m = suppress.greedy_suppress(data)
     return named_rules(data, rules.violations(src.fold(m.apply(data.baskets)), data.catalog().sensitive, 0.5))
 
 
 @query
 def s_partial_false_rules(spark, sf_dir):
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     c = data.catalog()
     item = c.public[0]
     partial = suppress.partial_suppress(data.baskets, item, F.pmod("basket_id", F.lit(2)) == 0)
@@ -244,7 +262,7 @@ def t_specialize_trace(spark, sf_dir):
 
 @query
 def t_specialize_residual(spark, sf_dir):
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     m = specialize.topdown_specialize(data, tree_of(data))
     bad = rules.violations(src.fold(m.apply(data.baskets)), data.catalog().sensitive - m.suppressed, 0.5)
     return bad.select(F.size("antecedent").alias("size"), "sup_both", "sup_ant")
@@ -252,7 +270,7 @@ def t_specialize_residual(spark, sf_dir):
 
 @query
 def t_generalize_only(spark, sf_dir):
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     return _mapping(specialize.topdown_specialize(data, tree_of(data), allow_suppression=False), spark)
 
 
@@ -284,7 +302,7 @@ def t_apply_cut(spark, sf_dir):
 
 @query
 def t_bounds(spark, sf_dir):
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     t, c = tree_of(data), data.catalog()
     node = t.children[t.root][0]
     _, table = names_of(data.items, "items")
@@ -303,7 +321,7 @@ def r_keep(spark, sf_dir):
 
 @query
 def r_keep_sized(spark, sf_dir):
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     return inject.keep_sized(data.baskets, [0.25, 0.25, 0.5]).groupBy(F.size("items").alias("n")).agg(F.sum(F.size("kept")).alias("kept"))
 
 
@@ -315,7 +333,7 @@ def r_noisy(spark, sf_dir):
 
 @query
 def r_counted(spark, sf_dir):
-    data = e1(spark, sf_dir, max_len=3)
+    data = e1(spark, sf_dir, max_len=None)
     noisy = inject.keep_and_inject(data.baskets, sorted(data.catalog().names), 0.2, how="counted")
     return noisy.agg(F.count("*").alias("n"), F.sum(F.size("noisy")).alias("n_noisy"))
 
@@ -325,7 +343,7 @@ def r_counted(spark, sf_dir):
 
 @query
 def u_rules(spark, sf_dir):
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     ant, table = names_of(data.items, "antecedent")
     return mining.mine_rules(data.folded(), 200, 0.1).select(ant.alias("antecedent"), F.element_at(table, F.col("consequent")).alias("consequent"), "support", F.round("conf", 6).alias("conf"))
 
@@ -333,7 +351,7 @@ def u_rules(spark, sf_dir):
 @query
 def u_truthful(spark, sf_dir):
     """Published rules that the mapped originals deny: none."""
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     t = tree_of(data)
     m = specialize.topdown_specialize(data, t)
     out = src.fold(m.apply(data.baskets))
@@ -343,7 +361,7 @@ def u_truthful(spark, sf_dir):
 
 @query
 def u_preserved(spark, sf_dir):
-    data = e1(spark, sf_dir)
+    data = e1(spark, sf_dir, max_len=None)
     return mining.preserved(data.folded(), src.fold(suppress.hide_all_sensitive(data).apply(data.baskets)), 200, 0.1)
 
 
@@ -456,12 +474,12 @@ def fn_json(spark, sf_dir):
 
 @query
 def src_sessions(spark, sf_dir):
-    return src.dataset(spark, sf_dir, "E7b").baskets.groupBy(F.size("items").alias("n_items")).agg(F.count("*").alias("n"))
+    return e1(spark, sf_dir, encoding="E7b").baskets.groupBy(F.size("items").alias("n_items")).agg(F.count("*").alias("n"))
 
 
 @query
 def src_records(spark, sf_dir):
-    return src.dataset(spark, sf_dir, "E10").items.select("item", "is_sensitive", "support")
+    return e1(spark, sf_dir, encoding="E10").items.select("item", "is_sensitive", "support")
 
 
 @query
@@ -521,3 +539,14 @@ def st_window_support(spark, sf_dir):
 def st_running_support(spark, sf_dir):
     rows = _event_stream(spark, sf_dir).select(F.array(F.get_json_object("props", "$.k").cast("int")).alias("items"), F.lit(1).alias("weight"))
     return frozen.run_available(frozen.running_support(rows), "st_running_support", "complete").select("item_id", "support")
+
+
+# Baskets of every length, where the query's own SQL stops at five items (r_noisy: three)
+
+SHORT = (
+    "m_item_support", "m_support_k2", "m_support_k3", "m_sar_k1", "m_sar_k2", "m_sar_k3", "m_violations_k1", "m_violations_k2", "m_violations_k3", "m_profile", "m_group_exposure",
+    "m_attack", "m_cover_intersection", "l_node_loss", "l_gil", "l_split_gain", "l_hide_loss", "l_suppressed_share", "s_greedy", "s_greedy_static", "s_greedy_bounded", "s_hide_all",
+    "t_specialize", "t_specialize_trace", "t_fanout_tree", "t_apply_cut", "r_keep", "r_noisy", "op_subtree_range", "op_cube_status", "op_anti_suppress", "op_payoff_rank", "op_running_loss",
+    "fn_arrays", "src_sessions", "src_records",
+)
+REGISTRY |= {f"{name}_whole": whole(REGISTRY[name]) for name in SHORT}

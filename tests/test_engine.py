@@ -159,3 +159,28 @@ def test_entry_without_training_data_operators(monkeypatch):
     entry = importlib.import_module("__spark_entry__")
     assert "s_greedy" in entry.queries() and not any(n.startswith("op1_") for n in entry.queries())
     sys.modules.pop("__spark_entry__")
+
+
+def test_queries_read_every_basket(spark, monkeypatch):
+    from inferguard.plans import queries
+
+    sf = "/root/testdata/sf0.001"
+    occurrences = src.order_items(spark, sf).distinct().count()
+    total = lambda name: queries.REGISTRY[name](spark, sf).agg(F.sum("support")).first()[0]
+    assert total("m_item_support_whole") == occurrences > total("m_item_support")
+
+    class Seen(Exception):
+        pass
+
+    def seen(*_, max_len=5, **__):
+        raise Seen(max_len)
+
+    monkeypatch.setattr(src, "dataset", seen)
+    short = set()
+    for name, f in queries.REGISTRY.items():
+        if not name.startswith(("w_", "x_")):
+            try:
+                f(spark, sf) if name[:2] in ("m_", "l_", "s_", "t_", "u_", "r_") or name in queries.SHORT or name.endswith("_whole") else None
+            except Seen as e:
+                short |= {name} if e.args[0] is not None else set()
+    assert short == set(queries.SHORT)
