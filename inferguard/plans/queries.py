@@ -365,7 +365,7 @@ def u_preserved(spark, sf_dir):
     return mining.preserved(data.folded(), src.fold(suppress.hide_all_sensitive(data).apply(data.baskets)), 200, 0.1)
 
 
-# Workloads: one or two grid points each here; run_workload has the whole grids
+# Workloads: a query for every grid point, and the points of the SQL of w_length, w_rho, w_fanout and w_share together
 
 
 def _workload(name, points, **options):
@@ -384,6 +384,11 @@ REGISTRY |= {
 }
 
 
+for _grid, _points in GRIDS.items():
+    for _, _value, _ in _points:
+        REGISTRY[f"{_grid.replace('_size', '')}_{str(_value).lower().replace('.', '_')}"] = _workload(_grid, [_value])
+
+
 @query
 def w_lenfilter(spark, sf_dir):
     data = e1(spark, sf_dir, max_len=None)

@@ -184,3 +184,21 @@ def test_queries_read_every_basket(spark, monkeypatch):
             except Seen as e:
                 short |= {name} if e.args[0] is not None else set()
     assert short == set(queries.SHORT)
+
+
+def test_every_grid_point_is_registered(spark, monkeypatch):
+    from inferguard.plans import queries, workloads
+
+    seen = []
+
+    def point(name, spark, sf_dir, *, param, value, **options):
+        seen.append((name, param, value))
+        return []
+
+    monkeypatch.setattr(workloads, "run_point", point)
+    monkeypatch.setattr(queries, "losses_only", lambda df: df)
+    for name, f in queries.REGISTRY.items():
+        if name.startswith("w_") and name not in ("w_lenfilter", "w_prefix"):
+            f(spark, "nowhere")
+    assert {(name, param, str(value)) for name, points in workloads.GRIDS.items() for param, value, _ in points} == set(seen)
+    assert {"w_length_none", "w_length_e5", "w_length_e6", "w_inject_rho_0_3", "w_inject_5", "w_dataset_e1", "w_domain_64"} <= set(queries.REGISTRY)
