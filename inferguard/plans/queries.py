@@ -369,7 +369,7 @@ def u_preserved(spark, sf_dir):
 
 
 def _workload(name, points, **options):
-    return lambda spark, sf_dir: losses_only(run_workload(name, spark, sf_dir, points, **options))
+    return lambda spark, sf_dir: losses_only(run_workload(name, spark, sf_dir, points, budget=None, **options))
 
 
 REGISTRY |= {

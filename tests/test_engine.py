@@ -202,3 +202,17 @@ def test_every_grid_point_is_registered(spark, monkeypatch):
             f(spark, "nowhere")
     assert {(name, param, str(value)) for name, points in workloads.GRIDS.items() for param, value, _ in points} == set(seen)
     assert {"w_length_none", "w_length_e5", "w_length_e6", "w_inject_rho_0_3", "w_inject_5", "w_dataset_e1", "w_domain_64"} <= set(queries.REGISTRY)
+
+
+def test_registered_workloads_answer_at_any_size(spark, monkeypatch):
+    from inferguard.plans import queries, workloads
+
+    whole = workloads.run_point
+
+    def small(*args, budget=1, **options):  # stands for a table beyond the default budget
+        return whole(*args, budget=budget, **options)
+
+    monkeypatch.setattr(workloads, "dataset", lambda *_: src.table_1(spark))
+    monkeypatch.setattr(workloads, "run_point", small)
+    rows = queries.REGISTRY["w_rho_0_5"](spark, "nowhere").collect()
+    assert len(rows) == 3 and all(r["avg_loss"] is not None for r in rows)
