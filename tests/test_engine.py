@@ -216,3 +216,16 @@ def test_registered_workloads_answer_at_any_size(spark, monkeypatch):
     monkeypatch.setattr(workloads, "run_point", small)
     rows = queries.REGISTRY["w_rho_0_5"](spark, "nowhere").collect()
     assert len(rows) == 3 and all(r["avg_loss"] is not None for r in rows)
+
+
+def test_rules_of_every_length(spark):
+    from inferguard.operators import mining
+
+    data = src.literal(spark, {b: "a b c d e" for b in range(3)} | {3: "a b", 4: "f g h i j k"}, "")
+    mined = {(tuple(r["antecedent"]), r["consequent"]): r["support"] for r in mining.mine_rules(data.folded(), 3, 0.1).collect()}
+    assert len(mined) == sum(k * n for k, n in ((2, 10), (3, 10), (4, 5), (5, 1))) and mined[(1, 2, 3, 4), 5] == 3
+    kept = mining.preserved(data.folded(), data.folded(), 3, 0.1).first()
+    assert kept["n_original"] == kept["n_kept"] == len(mined)
+    other = src.literal(spark, {b: "a b c d e" for b in range(4)} | {4: "f g h i j k"}, "")
+    untrue = mining.untrue(mining.mine_rules(other.folded(), 3, 0.1), data.folded(), 3)
+    assert any(len(r["antecedent"]) == 4 for r in untrue.collect())
