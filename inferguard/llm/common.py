@@ -3,9 +3,8 @@
 from __future__ import annotations
 
 import re
-import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -16,16 +15,13 @@ from pyspark.sql import functions as F
 ASCII_SPACE = " \t\n\x0b\x0c\r"
 WORD = r"[^\x20\x09-\x0D]+"
 WORDS = re.compile(WORD)
-#: Characters of text that one step of a Python worker holds as arrays.
-STEP_CHARS = 1_500_000
+#: Bytes of text, and rows, that one step of a Python worker holds as arrays.
+STEP_CHARS, STEP_ROWS = 1_500_000, 8_192
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder every executor can reach; one of our own only where none is set (tests)."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = getattr(shared_dir, "own", None) or tempfile.mkdtemp(prefix="inferguard-")
-        shared_dir.own = found
+    """The folder every executor can reach: spark.checkpoint.dir, or where that is unset a folder of the warehouse."""
+    found = spark.conf.get("spark.checkpoint.dir", None) or f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/inferguard-stored"
     return found.rstrip("/")
 
 
@@ -63,21 +59,44 @@ def text_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *keep)
 
 
-def steps(batches: Iterator[pa.RecordBatch], limit: int = STEP_CHARS) -> Iterator[pa.RecordBatch]:
-    """Slices of at most ``limit`` bytes of text (a longer text comes alone)."""
+def steps(batches: Iterator[pa.RecordBatch], limit: int = STEP_CHARS, rows: int = STEP_ROWS) -> Iterator[pa.RecordBatch]:
+    """Slices of at most ``limit`` bytes of text (a longer text comes alone) and ``rows`` rows."""
     for batch in batches:
         if batch.num_rows == 0:
             continue
         sizes = pc.fill_null(pc.binary_length(batch.column("text")), 0).to_pylist()
         start = total = 0
         for i, n in enumerate(sizes):
-            if total and total + n > limit:
+            if i - start == rows or total and total + n > limit:
                 yield batch.slice(start, i - start)
                 start, total = i, 0
             total += n
         yield batch.slice(start)
 
 
+def one_of_each(docs: DataFrame, kept: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """The rows of ``docs`` named by ``kept`` (doc_id, hash of the text, n): one of each name, though n rows have it."""
+    named = docs.select("*", F.col(id_col).cast("long").alias("__id"), F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit(""))).alias("__sig"))
+    kept = stored(kept, "kept")
+
+    def having(condition: str) -> DataFrame:
+        k = kept.where(condition)
+        return named.join(k, named["__id"].eqNullSafe(k["doc_id"]) & (named["__sig"] == k["sig"]), "left_semi")
+
+    out = having("n = 1")
+    if not kept.where("n > 1").isEmpty():
+        out = out.unionByName(having("n > 1").dropDuplicates(["__id", "__sig"]))
+    return out.drop("__id", "__sig")
+
+
+def set_aside(docs: DataFrame, taken: Iterable[str], used: Iterable[str]) -> tuple[DataFrame, Callable[[DataFrame], DataFrame]]:
+    """``docs`` with columns that an operator would overwrite under names of no meaning, and the way back to its columns."""
+    used = set(used)
+    low = {c.lower() for c in taken}
+    clash = {c: f"own_{i}_{uuid.uuid4().hex[:6]}" for i, c in enumerate(docs.columns) if c.lower() in low and c not in used}
+    return docs.withColumnsRenamed(clash), lambda out: out.select(*[F.col(clash.get(c, c)).alias(c) for c in docs.columns])
+
+
 def word_array(text: Column) -> Column:
     """All words of a text, natively; empty for null."""
     spaced = F.translate(F.coalesce(text, F.lit("")), ASCII_SPACE[1:], " " * 5)
