@@ -5,7 +5,8 @@ bits agree on at least two whole blocks, so the ten block pairs are join keys th
 link. Distinct fingerprints only are keyed. Rows of one key stream through a worker in key
 order, where a breadth-first search by vectorised popcounts links them to a spanning tree (no
 pairs leave a bucket). A key with too many fingerprints is keyed again by three of six
-sub-blocks of its remaining bits, which is exact by the same argument.
+sub-blocks of its remaining bits, which is exact by the same argument; at most 20 bits are then
+open, so no second key can have more than 2**20 fingerprints.
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORDS, components, steps, stored, text_rows
+from .common import WORDS, components, one_of_each, steps, stored, text_rows
 
 LOWER = {c: c + 32 for c in range(65, 91)}
 ALL = (1 << 64) - 1
@@ -52,12 +53,21 @@ def fingerprint_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Record
                     part = raw[lo : min(b, lo + 65_536)]
                     ones += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
                 prints[i : i + 1] = np.packbits(2 * ones > (b - a), bitorder="little").view("<u8")
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(prints.view(np.int64))], ["doc_id", "fp"])
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("sig"), pa.array(prints.view(np.int64))], ["doc_id", "sig", "fp"])
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, fp): word 3-shingle SimHash of whole texts; zero where there is no word."""
-    return text_rows(docs, id_col, text_col).mapInArrow(fingerprint_batches, "doc_id long, fp long")
+    """(doc_id, sig, fp): word 3-shingle SimHash of whole texts, zero where there is no word; sig is a hash of the text."""
+    return signed_texts(docs, id_col, text_col).mapInArrow(fingerprint_batches, "doc_id long, sig long, fp long")
+
+
+def signed_texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return text_rows(docs, id_col, text_col).withColumn("sig", F.xxhash64(F.coalesce("text", F.lit(""))))
+
+
+def least_row():
+    """The row that stands for a group: the smallest id, none last; of equal ids the text of smallest hash."""
+    return F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "sig"))
 
 
 def signed(x: int) -> int:
@@ -159,22 +169,31 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     component_id is the smallest doc_id reachable over links. Null and empty texts have
     fingerprint zero and link like any other. A null doc_id is never a component's id unless
-    the component has no other. Equal fingerprints are one node, so copies cost nothing.
+    the component has no other. Equal fingerprints are one node, so copies cost nothing. Rows
+    that repeat an id have their own fingerprints. No rows: no rows. Other columns are not read.
     """
+    return near_rows(docs, id_col, text_col, max_bits).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def near_rows(docs: DataFrame, id_col: str, text_col: str, max_bits: int) -> DataFrame:
+    """doc_id, sig, fp, component_id and the sig of the row that stands for the component."""
     rows = stored(fingerprints(docs, id_col, text_col), "prints")
-    nodes = stored(rows.groupBy("fp").agg(F.min("doc_id").alias("least")), "nodes")
+    nodes = stored(rows.groupBy("fp").agg(least_row().alias("least")), "nodes")
     roots = components(links(nodes.select("fp"), max_bits))
     named = nodes.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
-    ids = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    of = named.select("fp", "root").join(ids, "root").select("fp", "component_id")
-    return rows.join(of, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    ids = named.groupBy("root").agg(F.min("least").alias("least"))
+    of = named.select("fp", "root").join(ids, "root").select("fp", F.col("least.doc_id").alias("component_id"), F.col("least.sig").alias("component_sig"))
+    return rows.join(of, "fp").select("doc_id", "sig", "fp", "component_id", "component_sig")
 
 
 def near_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_bits: int = 3) -> DataFrame:
-    """The rows of ``docs`` that represent their component; rows without an id stay."""
-    kept = near_components(docs, id_col, text_col, max_bits).where("doc_id = component_id").select(F.col("doc_id").alias("__id")).distinct()
-    known = docs[id_col].cast("long")
-    return docs.join(kept, known == kept["__id"], "left_semi").unionByName(docs.where(F.col(id_col).isNull()))
+    """One row of ``docs`` for each component, though ids or whole rows repeat; rows without an id stay."""
+    return standing(docs, near_rows(docs, id_col, text_col, max_bits), id_col, text_col)
+
+
+def standing(docs: DataFrame, found: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    kept = found.where("doc_id = component_id and sig = component_sig").groupBy("doc_id", "sig").agg(F.count("*").alias("n"))
+    return one_of_each(docs, kept, id_col, text_col).unionByName(docs.where(F.col(id_col).isNull()))
 
 
 #: Rows of a MinHash band and bands: a pair at Jaccard 0.8 shares no band once in 2 million times.
@@ -209,7 +228,7 @@ def band_batches(width: int, keyed: bool):
                 nodes.append(signed(xxhash.xxh64_intdigest(found.tobytes(), 7)) if len(found) else 0)
                 rest.append((keys(found).view(np.int64) if len(found) else found.view(np.int64)) if keyed else found.tobytes())
             column = pa.array(rest, pa.list_(pa.int64())) if keyed else pa.array(rest, pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(nodes, pa.int64()), column], ["doc_id", "node", "keys" if keyed else "shingles"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("sig"), pa.array(nodes, pa.int64()), column], ["doc_id", "sig", "node", "keys" if keyed else "shingles"])
 
     return run
 
@@ -263,28 +282,33 @@ def verifier(similarity: float):
 
 
 def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8) -> DataFrame:
-    """(doc_id, component_id) of documents with an id: linked at exact Jaccard ``similarity`` of word shingles.
+    """(doc_id, component_id) of documents with an id: linked at exact Jaccard ``similarity`` of word shingles."""
+    return similar_rows(docs, id_col, text_col, width, similarity).select("doc_id", "component_id")
+
+
+def similar_rows(docs: DataFrame, id_col: str, text_col: str, width: int, similarity: float) -> DataFrame:
+    """doc_id, sig, component_id and the sig of the row that stands for the component.
 
     MinHash bands give rough groups, linear in the documents; the shingle sets of a rough group
     meet in one worker, which compares them exactly. Equal sets are one node.
     """
     docs = docs.where(F.col(id_col).isNotNull())
-    rows = stored(text_rows(docs, id_col, text_col).mapInArrow(band_batches(width, True), "doc_id long, node long, keys array<long>"), "bands")
-    nodes = stored(rows.groupBy("node").agg(F.min("doc_id").alias("least"), F.first("keys").alias("keys")), "nodes")
+    rows = stored(signed_texts(docs, id_col, text_col).mapInArrow(band_batches(width, True), "doc_id long, sig long, node long, keys array<long>"), "bands")
+    nodes = stored(rows.groupBy("node").agg(least_row().alias("least"), F.first("keys").alias("keys")), "nodes")
     keyed = nodes.select("node", F.explode("keys").alias("key"))
     shared = keyed.groupBy("key").agg(F.min("node").alias("b"), F.max("node").alias("most")).where("b <> most")
     rough = stored(components(keyed.join(shared, "key").where("node <> b").select(F.col("node").alias("a"), "b")), "rough")
-    members = rows.join(rough, "node").select("doc_id").distinct()
-    texts = text_rows(docs, id_col, text_col).join(members, "doc_id", "left_semi")
-    sets = texts.mapInArrow(band_batches(width, False), "doc_id long, node long, shingles binary").dropDuplicates(["node"]).join(rough, "node").select("root", "node", "shingles")
+    # One text of each node is enough.
+    members = nodes.join(rough.select("node"), "node", "left_semi").select("least.doc_id", "least.sig")
+    texts = signed_texts(docs, id_col, text_col).join(members, ["doc_id", "sig"], "left_semi")
+    sets = texts.mapInArrow(band_batches(width, False), "doc_id long, sig long, node long, shingles binary").dropDuplicates(["node"]).join(rough, "node").select("root", "node", "shingles")
     found = stored(sets.repartition("root").sortWithinPartitions("root").mapInArrow(verifier(similarity), "a long, b long"), "links")
     named = nodes.select("node", "least").join(components(found), "node", "left").withColumn("root", F.coalesce("root", "node"))
-    ids = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    return rows.select("doc_id", "node").join(named.select("node", "root").join(ids, "root").select("node", "component_id"), "node").select("doc_id", "component_id")
+    ids = named.groupBy("root").agg(F.min("least").alias("least"))
+    of = named.select("node", "root").join(ids, "root").select("node", F.col("least.doc_id").alias("component_id"), F.col("least.sig").alias("component_sig"))
+    return rows.select("doc_id", "sig", "node").join(of, "node").select("doc_id", "sig", "component_id", "component_sig")
 
 
 def similar_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8) -> DataFrame:
     """As ``near_dedup``, by exact Jaccard of word shingles."""
-    kept = similar_components(docs, id_col, text_col, width, similarity).where("doc_id = component_id").select(F.col("doc_id").alias("__id")).distinct()
-    known = docs[id_col].cast("long")
-    return docs.join(kept, known == kept["__id"], "left_semi").unionByName(docs.where(F.col(id_col).isNull()))
+    return standing(docs, similar_rows(docs, id_col, text_col, width, similarity), id_col, text_col)
