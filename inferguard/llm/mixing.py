@@ -11,9 +11,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import WORD, stored
+from .common import WORD, set_aside, stored
 
 DIMENSIONS = ("source", "lang", "topic")
+#: Columns that ``calibrated`` adds; columns of the input with these names are replaced.
+ADDED = ("mix_source", "mix_lang", "mix_topic", "mix_tokens", "mix_p", "mix_salt", "probability", "chosen")
 #: Cells up to this many rows are broadcast; beyond it a salted join is used.
 BROADCAST_CELLS = 50_000
 
@@ -154,23 +156,30 @@ def calibrated(docs: DataFrame, targets: dict[str, dict[str, float]] | None = No
 
     A cell is asked for ``budget`` times all tokens times its raked share; a document's
     probability is what its cell asks for over what the cell has, at most one. Documents
-    without a word have probability zero. What a cell cannot give is lost, as in the SQL of
+    without a word have probability zero; rows that repeat an id share its fate, rows without one
+    share one too; columns of ``docs`` named like an added one are replaced. What a cell cannot give is lost, as in the SQL of
     op8_mixing; ``bounded`` passes it on by ``rake_within``, and takes no ``rounds``.
     """
-    seen = described(docs)
+    seen = described(docs.drop(*ADDED))
     cells = cells_of(seen)
     if bounded:
         raked = rake_within(cells, targets, budget, flatten)
-        return drawn_by(seen, cells, raked.select(*[f"mix_{d}" for d in DIMENSIONS], F.round(F.col("weight") / F.col("tokens"), 9).alias("probability")), seed, id_col)
+        return drawn_by(seen, cells, raked.select(*[f"mix_{d}" for d in DIMENSIONS], F.round(F.col("weight") / F.col("tokens"), 9).alias("mix_p")), seed, id_col)
     raked = rake(cells, targets, flatten, rounds)
     sums = raked.agg(F.sum("weight").alias("all_weight"), F.sum("tokens").alias("all_tokens"))
     asked = raked.crossJoin(F.broadcast(sums)).select(
         "mix_source", "mix_lang", "mix_topic",
-        F.round(F.least(F.lit(1.0), F.lit(budget) * F.col("all_tokens") * F.col("weight") / F.col("all_weight") / F.col("tokens")), 9).alias("probability"),
+        F.round(F.least(F.lit(1.0), F.lit(budget) * F.col("all_tokens") * F.col("weight") / F.col("all_weight") / F.col("tokens")), 9).alias("mix_p"),
     )
     return drawn_by(seen, cells, asked, seed, id_col)
 
 
+def mixed(docs: DataFrame, **options) -> DataFrame:
+    """The chosen rows of ``docs`` with its own columns, whatever they are called."""
+    safe, back = set_aside(docs, ADDED, ("doc_id", "text", "lang", "source"))
+    return back(calibrated(safe, **options).where("chosen"))
+
+
 def drawn_by(seen: DataFrame, cells: DataFrame, asked: DataFrame, seed: str, id_col: str) -> DataFrame:
     """``seen`` with the probability of its cell and what is chosen by it."""
     keys = ["mix_source", "mix_lang", "mix_topic"]
@@ -179,5 +188,5 @@ def drawn_by(seen: DataFrame, cells: DataFrame, asked: DataFrame, seed: str, id_
     else:
         salt = F.explode(F.sequence(F.lit(0), F.lit(31)))
         joined = seen.withColumn("mix_salt", F.pmod(F.xxhash64(id_col), F.lit(32)).cast("int")).join(asked.withColumn("mix_salt", salt), [*keys, "mix_salt"], "left").drop("mix_salt")
-    out = joined.withColumn("probability", F.coalesce("probability", F.lit(0.0)))
+    out = joined.withColumn("probability", F.coalesce("mix_p", F.lit(0.0))).drop("mix_p")
     return out.withColumn("chosen", uniform(F.col(id_col), seed) < F.col("probability"))
