@@ -1,7 +1,9 @@
 """Quality rules as a short-circuit cascade, in DataFrame functions only.
 
 Each rule is a column that is true where a document is rejected. On a bounded sample every
-rule's time and rejection rate are measured; rules then run in falling order of rejections per
+rule's time a row and its rejection rate among what the base rules let pass are measured: the
+sample is repeated until a rule's own work outweighs the job around it, and the time of the same
+job without a rule is taken off. Rules then run in falling order of rejections per
 second inside one CASE, so a document that an early rule rejects never pays for a later one.
 The order changes cost only: a document stays exactly when no rule rejects it.
 """
@@ -14,7 +16,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, stored
+from .common import WORD, set_aside, stored
 
 SPACES = r"[\x20\x09-\x0D]+"
 SYMBOLS = r"[#*$%&|<>]"
@@ -29,12 +31,12 @@ class Rule:
 @dataclass(frozen=True)
 class Measured:
     rule: Rule
-    seconds: float
+    micros: float  # a row
     selectivity: float
 
     @property
     def worth(self) -> float:
-        return self.selectivity / max(self.seconds, 1e-4)
+        return self.selectivity / max(self.micros, 0.01)
 
 
 def with_counters(docs: DataFrame, text_col: str = "text", window: int = 8) -> DataFrame:
@@ -80,20 +82,34 @@ def standard_rules() -> list[Rule]:
     ]
 
 
-def measure(docs: DataFrame, rules: list[Rule], sample_rows: int = 1_000, text_col: str = "text") -> list[Measured]:
-    """Rules with seconds and rejection rate on about ``sample_rows`` random rows, best first.
+def measure(docs: DataFrame, rules: list[Rule], sample_rows: int = 1_000, text_col: str = "text", times: int = 40) -> list[Measured]:
+    """Rules with microseconds a row and rejection rate on about ``sample_rows`` random rows, best first.
 
-    No rows: the given order. The sample only decides the order, never a verdict.
+    No rows, or none that the base rules let pass: the given order. The sample only decides the
+    order, never a verdict.
     """
     total = docs.count()
     if not total:
         return [Measured(r, 0.0, 0.0) for r in rules]
     sample = stored(with_counters(docs.select(text_col).sample(min(1.0, sample_rows / total), seed=7), text_col), "quality-sample")
+    left = sample.where(~base_failed())
+    # The number of the repeat is part of each evaluation, so that none is done once for all of them.
+    again = left.withColumn("q_again", F.explode(F.array_repeat(F.lit(""), times))).withColumn("q_text", F.concat("q_text", "q_again"))
+
+    def timed(rejects: Column) -> tuple[float, float, int]:
+        began = time.perf_counter()
+        share, rows = again.agg(F.avg(F.coalesce(rejects, F.lit(False)).cast("int")), F.count("q_text")).first()
+        return time.perf_counter() - began, share or 0.0, rows
+
+    timed(F.lit(False))  # compiles and reads
+    empty, _, rows = min(timed(F.lit(False)) for _ in range(2))
+    if not rows:
+        return [Measured(r, 0.0, 0.0) for r in rules]
     found = []
     for rule in rules:
-        began = time.perf_counter()
-        share = sample.agg(F.avg(F.coalesce(rule.rejects, F.lit(False)).cast("int"))).first()[0]
-        found.append(Measured(rule, time.perf_counter() - began, share or 0.0))
+        timed(rule.rejects)
+        seconds, share, _ = timed(rule.rejects)
+        found.append(Measured(rule, max(0.0, seconds - empty) * 1e6 / rows, share))
     return sorted(found, key=lambda m: -m.worth)
 
 
@@ -109,7 +125,8 @@ def quality_cascade(docs: DataFrame, text_col: str = "text", rules: list[Rule] |
     """``docs`` with the counters, base_failed and kept.
 
     kept is never null: null and empty texts fail the base rules. Extra columns pass through;
-    columns named like a counter are replaced.
+    columns named like a counter are replaced. Ids are not read, so rows that repeat one, or have
+    none, are judged by their own text. No rows: no rows.
     """
     rules = standard_rules() if rules is None else rules
     order = [m.rule for m in measure(docs, rules, text_col=text_col)]
@@ -118,3 +135,13 @@ def quality_cascade(docs: DataFrame, text_col: str = "text", rules: list[Rule] |
     # A generator of one row: a filter on ``kept`` stays above it. Pushed below, it would repeat every counter's
     # expression inside the lambdas that use it.
     return counted.select("*", F.explode(F.array(kept)).alias("kept")).drop("q_text", "q_words", "q_lines")
+
+
+#: Columns that ``quality_cascade`` adds or replaces.
+ADDED = ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "q_text", "q_words", "q_lines", "q_hash", "q_win", "q_sorted", "q_at")
+
+
+def passing(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` that no rule rejects, with its own columns, whatever they are called."""
+    safe, back = set_aside(docs, ADDED, (text_col,))
+    return back(quality_cascade(safe, text_col).where("kept"))
