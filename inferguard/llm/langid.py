@@ -15,14 +15,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import steps, stored
+from .common import steps
 
-#: Buckets of the n-gram hash.
-SIZE = 4096
+#: Buckets of the n-gram hash, and rows whose vectors a worker holds at once.
+SIZE, ROWS = 4096, 512
 
 
 def gram_counts(texts: list[str | None]) -> np.ndarray:
-    """(len(texts), SIZE) counts of hashed n-grams of the lower-cased whole texts."""
+    """(len(texts), SIZE) counts of hashed n-grams of the lower-cased whole texts, each by itself."""
     low = [f"  {(t or '').lower()}  " for t in texts]
     code = np.frombuffer("".join(low).encode("utf-32-le", "replace"), dtype=np.uint32)
     row = np.repeat(np.arange(len(low), dtype=np.int64) * SIZE, [len(t) for t in low])
@@ -32,13 +32,14 @@ def gram_counts(texts: list[str | None]) -> np.ndarray:
         shifted = code[n:]
         mixed = (mixed[: len(shifted)] + shifted + np.uint32(n + 1)) * np.uint32(2654435761)
         mixed ^= mixed >> np.uint32(15)
-        total += np.bincount(row[: len(shifted)] + (mixed >> np.uint32(20)), minlength=len(total))[: len(total)].astype(np.int32)
+        own = row[: len(shifted)] == row[n:]  # not across the end of a text
+        total += np.bincount((row[: len(shifted)] + (mixed >> np.uint32(20)))[own], minlength=len(total)).astype(np.int32)
     return total.reshape(len(low), SIZE)
 
 
 def weighted(counts: np.ndarray, idf: np.ndarray) -> np.ndarray:
-    x = np.log1p(counts, dtype=np.float32) * idf
-    norm = np.linalg.norm(x, axis=1, keepdims=True)
+    x = np.log1p(counts) * idf
+    norm = np.sqrt((x * x).sum(axis=1, keepdims=True))
     return x / np.where(norm > 0, norm, 1)
 
 
@@ -61,17 +62,17 @@ def held_out():
 
 def _frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     seen, rows = np.zeros(SIZE, dtype=np.int64), 0
-    for batch in steps(batches):
+    for batch in steps(batches, rows=ROWS):
         seen += (gram_counts(batch.column("text").to_pylist()) > 0).sum(axis=0)
         rows += batch.num_rows
     yield pa.RecordBatch.from_arrays([pa.array(np.arange(SIZE + 1, dtype=np.int32)), pa.array(np.r_[seen, rows])], ["bucket", "n"])
 
 
 def _sparse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in steps(batches):
+    for batch in steps(batches, rows=ROWS):
         counts = gram_counts(batch.column("text").to_pylist())
         cells = [np.flatnonzero(c).astype(np.int32) for c in counts]
-        yield pa.RecordBatch.from_arrays([batch.column("lang"), pa.array(cells, pa.list_(pa.int32())), pa.array([c[i] for c, i in zip(counts, cells)], pa.list_(pa.int32()))], ["lang", "cells", "counts"])
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("lang"), pa.array(cells, pa.list_(pa.int32())), pa.array([c[i] for c, i in zip(counts, cells)], pa.list_(pa.int32()))], ["doc_id", "lang", "cells", "counts"])
 
 
 def clusters(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
@@ -89,50 +90,56 @@ def clusters(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
 
 
 def fit(docs: DataFrame, k: int = 4, per_lang: int = 500, max_fit: int = 6_000, floor_share: float = 0.005) -> Model | None:
-    """None where no row can be learned from."""
+    """None where no row can be learned from.
+
+    About ``per_lang`` rows a language and ``max_fit`` in all are fitted on, of every language
+    some; which ones, and their order, depends on their ids and texts alone.
+    """
     rows = training(docs).select("doc_id", "text", "lang").where(F.col("text").isNotNull())
     freq = np.zeros(SIZE + 1)
     for r in rows.select("text").mapInArrow(_frequencies, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n")).collect():
         freq[r["bucket"]] = r["n"]
-    sizes = rows.groupBy("lang").count().orderBy("lang").limit(max_fit).collect()
+    sizes = rows.groupBy("lang").count().orderBy("lang").collect()
     if not sizes:
         return None
-    idf = np.log((1 + freq[SIZE]) / (1 + freq[:SIZE])).astype(np.float32) + 1
+    idf = np.log((1 + freq[SIZE]) / (1 + freq[:SIZE])) + 1
     each = max(1, min(per_lang, max_fit // len(sizes)))
     share = F.element_at(F.create_map(*[F.lit(x) for r in sizes for x in (r["lang"], min(1.0, each / r["count"]))]), F.col("lang"))
     picked = rows.where(F.pmod(F.xxhash64("doc_id", "text"), F.lit(1_000_000)) < share * 1_000_000)
-    got = picked.select("text", "lang").mapInArrow(_sparse, "lang string, cells array<int>, counts array<int>").toArrow()
+    got = picked.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "lang").mapInArrow(_sparse, "doc_id long, lang string, cells array<int>, counts array<int>").toArrow()
     by: dict[str, list] = {}
-    for lang, cells, counts in zip(got["lang"].to_pylist(), got["cells"].to_pylist(), got["counts"].to_pylist()):
+    # Fit order must not depend on how rows arrived.
+    for _, lang, cells, counts in sorted(zip(*(got[c].to_pylist() for c in ("doc_id", "lang", "cells", "counts"))), key=lambda r: (r[0] is None, r)):
         dense = np.zeros(SIZE, dtype=np.int32)
         dense[cells] = counts
         by.setdefault(lang, []).append(dense)
     langs, centroids, floors = [], [], []
     for lang in sorted(by):
         x = weighted(np.stack(by[lang]), idf)
-        # Fit order must not depend on how rows arrived.
-        c = clusters(x[np.lexsort(x[:, :16].T)], k)
+        c = clusters(x, k)
         near = (x @ c.T).max(axis=1)
         langs += [lang] * len(c)
         centroids.append(c)
         floors += [float(np.quantile(near, floor_share))] * len(c)
-    return Model(langs, np.concatenate(centroids).astype(np.float32), idf, np.array(floors))
+    return Model(langs, np.concatenate(centroids), idf, np.array(floors))
 
 
 def predict(docs: DataFrame, model: Model | None) -> DataFrame:
     """doc_id, held_out, lang_pred, score and rejected of every row.
 
-    lang_pred is 'und' with score 0 for null text, text without a letter, or an empty model.
-    rejected marks texts farther from their nearest centroid than almost all of its own rows;
+    lang_pred is 'und' with score 0 for null text, text without a letter, or an empty model. Each
+    row is judged by its text alone, so rows that repeat an id, or have none, too; a null id is not
+    held out. No rows: no rows. rejected marks texts farther from their nearest centroid than almost all of its own rows;
     their nearest language is still given.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in steps(batches):
+        for batch in steps(batches, rows=ROWS):
             texts = batch.column("text").to_pylist()
             lang, score, far = ["und"] * len(texts), np.zeros(len(texts)), np.ones(len(texts), dtype=bool)
             if model is not None:
-                sims = weighted(gram_counts(texts), model.idf) @ model.centroids.T
+                # Rounded: the order of sums in a product may differ with the rows beside a text.
+                sims = np.round(weighted(gram_counts(texts), model.idf) @ model.centroids.T, 9)
                 best = sims.argmax(axis=1)
                 for i, t in enumerate(texts):
                     if t and any(map(str.isalpha, t)):
