@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import steps, stored, text_rows
+from .common import discard, steps, stored, text_rows
 
 # Seed vocabulary of the grammar.
 INSULTS = frozenset("idiot moron stupid fool loser scum trash pathetic worthless disgusting clown imbecile dummkopf trottel idiota imbécile connard estúpido".split())
@@ -162,25 +162,26 @@ def terms_of(text: str) -> set[str]:
 
 
 def _keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in steps(batches):
         keys = []
         for text in batch.column("text").to_pylist():
             w = text.split()
             keys.append(min((xxhash.xxh64_intdigest(" ".join(w[i : i + 5])) >> 1 for i in range(max(1, len(w) - 4))), default=0))
-        yield pa.RecordBatch.from_arrays([batch.column("text"), batch.column("toxic"), pa.array(keys, pa.int64())], ["text", "toxic", "key"])
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text"), batch.column("toxic"), pa.array(keys, pa.int64())], ["doc_id", "text", "toxic", "key"])
 
 
 def _terms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in steps(batches, 400_000):
-        got = [t for text in batch.column("text").to_pylist() for t in terms_of(text)]
-        yield pa.RecordBatch.from_arrays([pa.array(got, pa.string())], ["term"])
+        got = list(map(terms_of, batch.column("text").to_pylist()))
+        marks = np.repeat(batch.column("toxic").to_numpy(zero_copy_only=False), list(map(len, got)))
+        yield pa.RecordBatch.from_arrays([pa.array([t for ts in got for t in ts], pa.string()), pa.array(marks, pa.int32())], ["term", "toxic"])
 
 
 def _present(wanted: frozenset[str]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches):
             got = [sorted(terms_of(t) & wanted) for t in batch.column("text").to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array(got, pa.list_(pa.string())), batch.column("toxic")], ["terms", "toxic"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(got, pa.list_(pa.string())), batch.column("toxic")], ["doc_id", "terms", "toxic"])
 
     return run
 
@@ -190,12 +191,16 @@ def _counted(insults: frozenset[str], stems: frozenset[str]):
         lexicon, table = Lexicon(insults, stems), grammar()
         for batch in steps(batches):
             got = [clause_counts(t, lexicon, table) for t in batch.column("text").to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array([[0.0] * 16 if c is None else c.tolist() for c in got], pa.list_(pa.float64())), batch.column("toxic")], ["counts", "toxic"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([[0.0] * 16 if c is None else c.tolist() for c in got], pa.list_(pa.float64())), batch.column("toxic")], ["doc_id", "counts", "toxic"])
 
     return run
 
 
-def cover(rows: list[tuple[list[str], int]], precision: float = 0.9, least: int = 3, depth: int = 4) -> tuple[frozenset[str], frozenset[str]]:
+#: A term is evidence if it is in so many toxic rows at least, and so large a share of its rows is toxic.
+LEAST, PRECISION = 3, 0.9
+
+
+def cover(rows: list[tuple[list[str], int]], precision: float = PRECISION, least: int = LEAST, depth: int = 4) -> tuple[frozenset[str], frozenset[str]]:
     """Words and stems that mark toxic rows: precise terms, taken while they still cover rows that have fewer than ``depth``."""
     good: dict[str, list[int]] = {}
     bad: dict[str, int] = {}
@@ -225,10 +230,11 @@ class Model:
         self.insults, self.stems, self.weights = insults, stems, prior() if weights is None else weights
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_fit: int = 12_000, max_terms: int = 20_000) -> Model:
-    """Model from labelled rows that are not held out; the grammar's defaults where there are none.
+def fit(docs: DataFrame, labels: DataFrame, max_fit: int = 12_000) -> Model:
+    """Model from at most about ``max_fit`` labelled rows that are not held out; the grammar's defaults where there are none.
 
-    Near copies among the sample (same least hash of five-word runs) count once, so that the
+    All terms of the sample that are precise enough are weighed, and rows in order of their ids,
+    so the same tables give the same model. A doc_id with several labels is toxic if one says so. Near copies among the sample (same least hash of five-word runs) count once, so that the
     words of one much copied text do not look like evidence.
     """
     marks = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out()).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("toxic"))
@@ -236,23 +242,31 @@ def fit(docs: DataFrame, labels: DataFrame, max_fit: int = 12_000, max_terms: in
     if not n:
         return Model()
     chosen = F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < 1_000_000 * min(1.0, max_fit / n)
-    rows = text_rows(docs).where(F.col("text").isNotNull() & chosen).join(marks.where(chosen), "doc_id").select("text", "toxic")
-    sample = stored(rows.mapInArrow(_keyed, "text string, toxic int, key long").dropDuplicates(["key", "toxic"]).select("text", "toxic"), "toxic-sample")
+    rows = text_rows(docs).where(F.col("text").isNotNull() & chosen).join(marks.where(chosen), "doc_id").select("doc_id", "text", "toxic")
+    firsts = rows.mapInArrow(_keyed, "doc_id long, text string, toxic int, key long").groupBy("key", "toxic").agg(F.min(F.struct("doc_id", "text")).alias("row"))
+    sample = stored(firsts.select("row.doc_id", "row.text", "toxic"), "toxic-sample")
     toxic = sample.where("toxic = 1").count()
     if not toxic:
         return Model()
-    wanted = sample.where("toxic = 1").select("text").mapInArrow(_terms, "term string").groupBy("term").count().where(F.col("count") >= max(3, toxic // 400)).orderBy(F.desc("count"), "term").limit(max_terms)
-    terms = frozenset(r["term"] for r in wanted.collect())
-    got = sample.mapInArrow(_present(terms), "terms array<string>, toxic int").toArrow()
+    seen = sample.select("text", "toxic").mapInArrow(_terms, "term string, toxic int").groupBy("term").agg(F.sum("toxic").alias("bad"), F.count("*").alias("n"))
+    least = max(LEAST, toxic // 400)
+    wanted = seen.where((F.col("bad") >= least) & (F.col("bad") >= PRECISION * F.col("n")))
+    terms = frozenset(r["term"] for r in wanted.select("term").collect())
+    got = sample.mapInArrow(_present(terms), "doc_id long, terms array<string>, toxic int").toArrow().sort_by([("doc_id", "ascending"), ("toxic", "ascending")])
     words, stems = cover(list(zip(got["terms"].to_pylist(), got["toxic"].to_pylist())))
     words = words | INSULTS
-    got = sample.mapInArrow(_counted(words, stems), "counts array<double>, toxic int").toArrow()
+    got = sample.mapInArrow(_counted(words, stems), "doc_id long, counts array<double>, toxic int").toArrow().sort_by([("doc_id", "ascending"), ("toxic", "ascending")])
+    discard(sample)
     x = np.stack([features(np.array(c)) for c in got["counts"].to_pylist()])
     return Model(words, stems, regress(x, np.array(got["toxic"].to_pylist(), dtype=float)))
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
-    """doc_id, held_out, score, predicted, clauses of every row; null and empty texts match nothing."""
+    """doc_id, held_out, score, predicted, clauses of every row.
+
+    Null and empty texts match nothing and get the bias alone. Each row is judged by its text
+    alone, so rows that repeat an id, or have none, too. No rows: no rows.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lexicon, table = Lexicon(model.insults, model.stems), grammar()
