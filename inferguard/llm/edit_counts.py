@@ -1,9 +1,11 @@
 """Edit-aware token counts: a segment tree over leaves of pre-tokens for each document.
 
-A leaf is a stretch of text cut before a single space between two other characters, where a
-pre-token always begins, so a document's count is the sum of its leaves' counts. An edit
-re-encodes the leaves it touches and one leaf of context on either side, then updates sums on
-the way to the root.
+A leaf is a run of whole pre-tokens, cut before a single space between two other characters,
+where a pre-token always begins, so a document's count is the sum of its leaves' counts. Trees are
+kept as a table, one row a document with its leaves and their token counts. Edits are applied to
+that table: an edit re-encodes the leaves it touches and one leaf of context on either side, then
+updates sums on the way to the root. Nothing else is encoded again, and the result is a table of
+trees for the next edits.
 """
 
 from __future__ import annotations
@@ -16,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import steps
+from .common import steps, stored, text_rows
 
 CUT = re.compile(r"(?<=\S) (?=\S)")
 #: Characters of a leaf, about; a stretch without a safe cut stays whole.
@@ -56,6 +58,17 @@ class TokenTree:
         self._plant(leaves, [self._tokens(x) for x in leaves])
         self.encoded = 0
 
+    @classmethod
+    def kept(cls, leaves: list[str], tokens: list[int], count) -> "TokenTree":
+        """The tree of leaves that were encoded before."""
+        tree = cls.__new__(cls)
+        tree.count, tree.encoded = count, 0
+        tree._plant(leaves or [""], tokens or [0])
+        return tree
+
+    def leaf_tokens(self) -> list[int]:
+        return self.tokens[self.width : self.width + len(self.leaves)]
+
     def _plant(self, leaves: list[str], tokens: list[int]) -> None:
         self.leaves = leaves
         self.width = 1 << max(0, len(leaves) - 1).bit_length()
@@ -137,34 +150,67 @@ def encoding(ranks: dict[bytes, int]):
     return tiktoken.Encoding("by-rank", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
 
 
-def sample_script(text: Column) -> Column:
-    """Three edits that any text can take, by its length: a cut at a third, a changed middle, an added end."""
-    n = F.length(F.coalesce(text, F.lit("")))
+def sample_script(length: Column) -> Column:
+    """Three edits that any text of ``length`` characters can take: a cut at a third, a changed middle, an added end."""
+    n = F.coalesce(length, F.lit(0))
     edit = lambda at, cut, put: F.struct(at.cast("int").alias("at"), F.lit(cut).alias("cut"), F.lit(put).alias("put"))
     return F.array(edit(n / 3, 17, ""), edit(n / 2, 3, " re-written 42 "), edit(n + 100, 0, "\nThe end."))
 
 
-def edited_counts(docs: DataFrame, edits: Column, ranks: dict[bytes, int], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_tokens, n_tokens_edited, n_chars_edited, n_reencoded_chars of every row.
+TREES = "doc_id long, n_chars int, leaves array<string>, tokens array<int>"
+
+
+def plant(docs: DataFrame, ranks: dict[bytes, int], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The trees of ``docs``, one row each: doc_id, n_chars, leaves, tokens (of each leaf).
 
-    ``edits`` is an array of (at, cut, put), applied in order; null entries and null arrays
-    change nothing. Null text counts as empty.
+    Null text counts as empty: one empty leaf. Rows that repeat an id, or have none, have trees of
+    their own. No rows: no rows. Other columns are not read.
     """
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), edits.alias("edits"))
     shared = docs.sparkSession.sparkContext.broadcast(ranks)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = encoding(shared.value).encode_ordinary
-        count = lambda s: len(encode(s))
         for batch in steps(batches):
-            out = []
-            for text, script in zip(batch.column("text").to_pylist(), batch.column("edits").to_pylist()):
-                tree = TokenTree(text or "", count)
-                before = tree.total
-                for e in script or []:
-                    if e is not None:
-                        tree.edit(e["at"] or 0, e["cut"] or 0, e["put"] or "")
-                out.append((before, tree.total, tree.length, tree.encoded))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *[pa.array(c, pa.int64()) for c in zip(*out)]], ["doc_id", "n_tokens", "n_tokens_edited", "n_chars_edited", "n_reencoded_chars"])
-
-    return rows.mapInArrow(run, "doc_id long, n_tokens long, n_tokens_edited long, n_chars_edited long, n_reencoded_chars long")
+            leaves = [leaves_of(t or "") for t in batch.column("text").to_pylist()]
+            tokens = [[len(encode(x)) if x else 0 for x in ls] for ls in leaves]
+            chars = pa.array([sum(map(len, ls)) for ls in leaves], pa.int32())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), chars, pa.array(leaves, pa.list_(pa.string())), pa.array(tokens, pa.list_(pa.int32()))], ["doc_id", "n_chars", "leaves", "tokens"])
+
+    return text_rows(docs, id_col, text_col).mapInArrow(run, TREES)
+
+
+def edit_trees(trees: DataFrame, edits: Column, ranks: dict[bytes, int]) -> DataFrame:
+    """The trees after ``edits``, with n_tokens_before, n_tokens and n_reencoded_chars.
+
+    ``edits`` is an array of (at, cut, put) over the columns of ``trees``, applied in order; null
+    entries and null arrays change nothing, and then nothing is encoded.
+    """
+    shared = trees.sparkSession.sparkContext.broadcast(ranks)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        encode = encoding(shared.value).encode_ordinary
+        count = lambda s: len(encode(s))
+        for whole in batches:
+            for lo in range(0, whole.num_rows, 256):
+                batch = whole.slice(lo, 256)
+                out = []
+                for leaves, tokens, script in zip(*(batch.column(c).to_pylist() for c in ("leaves", "tokens", "edits"))):
+                    tree = TokenTree.kept(leaves, tokens, count)
+                    before = tree.total
+                    for e in script or []:
+                        if e is not None:
+                            tree.edit(e["at"] or 0, e["cut"] or 0, e["put"] or "")
+                    out.append((tree.length, tree.leaves, tree.leaf_tokens(), before, tree.total, tree.encoded))
+                types = (pa.int32(), pa.list_(pa.string()), pa.list_(pa.int32()), pa.int64(), pa.int64(), pa.int64())
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(c, t) for c, t in zip(zip(*out), types))], ["doc_id", "n_chars", "leaves", "tokens", "n_tokens_before", "n_tokens", "n_reencoded_chars"])
+
+    return trees.select("doc_id", "leaves", "tokens", edits.alias("edits")).mapInArrow(run, f"{TREES}, n_tokens_before long, n_tokens long, n_reencoded_chars long")
+
+
+def edited_counts(docs: DataFrame, edits: Column, ranks: dict[bytes, int], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, n_tokens, n_tokens_edited, n_chars_edited, n_reencoded_chars of every row: trees written, then edited.
+
+    ``edits`` is over the columns of ``plant``. Null text counts as empty.
+    """
+    trees = stored(plant(docs, ranks, id_col, text_col), "trees")
+    return edit_trees(trees, edits, ranks).select("doc_id", F.col("n_tokens_before").alias("n_tokens"), F.col("n_tokens").alias("n_tokens_edited"), F.col("n_chars").cast("long").alias("n_chars_edited"), "n_reencoded_chars")

@@ -64,7 +64,7 @@ def op8_mixing_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_edits(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return edit_counts.edited_counts(documents(spark, sf_dir), edit_counts.sample_script(F.col("text")), edit_counts.load_ranks(f"{TOKENIZERS}/byte_bpe_50k.tiktoken"))
+    return edit_counts.edited_counts(documents(spark, sf_dir), edit_counts.sample_script(F.col("n_chars")), edit_counts.load_ranks(f"{TOKENIZERS}/byte_bpe_50k.tiktoken"))
 
 
 def op10_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -108,7 +108,7 @@ WITH n AS (
 )
 SELECT doc_id, first_value(doc_id) OVER (PARTITION BY body ORDER BY size DESC, doc_id) AS keep_id,
   count(*) OVER (PARTITION BY body) AS group_size,
-  doc_id = first_value(doc_id) OVER (PARTITION BY body ORDER BY size DESC, doc_id) AS kept, sha256(body) AS text_sha256
+  row_number() OVER (PARTITION BY body ORDER BY size DESC, doc_id) = 1 AS kept, sha256(body) AS text_sha256
 FROM n
 """
 
