@@ -2,10 +2,12 @@
 
 Anchors bring what can match together: of the 64-byte grams of a 200-byte string the one of
 least hash (leftmost of equals) is a function of the string alone. Only anchors that occur
-twice go on, each with the bytes of the strings it stands for, its context. Equal contexts of
-an anchor fold into one with a weight. A worker then takes whole anchor groups, sorts their
-suffixes, and extends intervals of the transform backwards, breadth first, so that common
-prefix lengths come up in rising order; it stops at 200, and what is still joined is a repeat.
+twice go on, each with the bytes of the strings it stands for, its context. Copies of a context
+are counted and need no bytes. A worker then takes whole anchor groups, sorts the suffixes of
+their different contexts, and extends intervals of the transform backwards, breadth first, so that
+common prefix lengths come up in rising order; it stops at 200, and what is still joined is a
+repeat. A group with more bytes than a worker should hold is dealt out again by anchors of another
+hash, of which an equal string again has just one, and expanded in those parts.
 """
 
 from __future__ import annotations
@@ -17,14 +19,15 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import discard, free_shuffles, steps, stored
+from .common import discard, free_shuffles, steps, stored, text_rows
 
 LENGTH, GRAM = 200, 64
-#: Bytes of contexts that a worker expands at once; a larger single group is cut by whole windows.
-BLOCK = 1_500_000
+#: Bytes of contexts that a worker expands at once, and of a group that is not dealt out again.
+BLOCK, GROUP = 1_500_000, 3_000_000
+#: Times that a group is dealt out again at most; what is larger even then is expanded as it is.
+DEPTH = 8
 
 
 def sliding(x: np.ndarray, width: int, pick) -> np.ndarray:
@@ -36,9 +39,9 @@ def sliding(x: np.ndarray, width: int, pick) -> np.ndarray:
     return pick(x[: len(x) - (width - span)], x[width - span :]) if width > span else x
 
 
-def gram_hashes(data: np.ndarray, width: int = GRAM) -> np.ndarray:
-    """Mixed hash of every run of ``width`` bytes: runs of doubling length are combined."""
-    h = data.astype(np.uint64) + np.uint64(1)
+def gram_hashes(data: np.ndarray, width: int = GRAM, depth: int = 0) -> np.ndarray:
+    """Mixed hash of every run of ``width`` bytes: runs of doubling length are combined. Each depth has its own."""
+    h = data.astype(np.uint64) + np.uint64(1 + 1_000_003 * depth)
     span, factor = 1, 0x9E3779B97F4A7C15
     while span < width:
         h = h[:-span] * np.uint64(factor) + h[span:]
@@ -49,11 +52,11 @@ def gram_hashes(data: np.ndarray, width: int = GRAM) -> np.ndarray:
     return h ^ (h >> np.uint64(31))
 
 
-def anchors_of(data: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def anchors_of(data: np.ndarray, length: int = LENGTH, gram: int = GRAM, depth: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(hash, first start, starts) of each anchor of one text: it stands for that run of window starts."""
     if len(data) < length:
         return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    h = gram_hashes(data, gram)
+    h = gram_hashes(data, gram, depth)
     least = sliding(h, length - gram + 1, np.minimum)
     # A new anchor begins where the minimum changes, or where its leftmost place leaves the window.
     places = np.flatnonzero(np.isin(h, least)) if len(h) < 4096 else _places(h, least, length - gram + 1)
@@ -176,61 +179,66 @@ def runs_of(starts: np.ndarray) -> list[int]:
     return np.stack([np.r_[starts[0], starts[cut + 1]], np.r_[starts[cut], starts[-1]] + 1], axis=1).ravel().tolist()
 
 
-def _utf8(text: str | None) -> np.ndarray:
-    return np.frombuffer((text or "").encode(), dtype=np.uint8)
+def _raw(text: str | bytes | None) -> bytes:
+    return text.encode() if isinstance(text, str) else text or b""
 
 
-def _anchor_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in steps(batches):
-        keys, texts = batch.column("row"), batch.column("text").to_pylist()
-        got = [anchors_of(_utf8(t))[0] for t in texts]
-        rows = np.repeat(keys.to_numpy(zero_copy_only=False), [len(g) for g in got])
-        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(got)), pa.array(rows)], ["anchor", "row"])
-
-
-def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    sent: set[tuple[int, int]] = set()  # contexts that this task has given already; their copies go without bytes
-    for batch in steps(batches, 400_000):
-        if len(sent) > 300_000:
-            sent.clear()
-        rows: list[tuple] = []
-        for row, text, wanted in zip(batch.column("row").to_pylist(), batch.column("text").to_pylist(), batch.column("anchors").to_pylist()):
-            raw = (text or "").encode()
-            keys, first, many = anchors_of(np.frombuffer(raw, dtype=np.uint8))
-            hit = np.isin(keys, np.array(wanted, dtype=np.int64))
-            for k, a, n in zip(keys[hit].tolist(), first[hit].tolist(), many[hit].tolist()):
-                piece = raw[a : a + n + LENGTH - 1]
-                same = xxhash.xxh3_64_intdigest(piece) - (1 << 63)
-                rows.append((k, same, row, a, n, None if (k, same) in sent else piece))
-                sent.add((k, same))
-        if rows:
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()))], ["anchor", "same", "row", "at", "n", "context"])
+def _anchor_rows(depth: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in steps(batches):
+            got = [anchors_of(np.frombuffer(_raw(t), dtype=np.uint8), depth=depth)[0] for t in batch.column("text").to_pylist()]
+            names = [np.repeat(batch.column(c).to_numpy(zero_copy_only=False), [len(g) for g in got]) for c in ("row", "sig")]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(got)), *map(pa.array, names)], ["anchor", "row", "sig"])
+
+    return run
+
+
+def _contexts(depth: int):
+    names = [("anchor", pa.int64()), ("same", pa.int64()), ("row", pa.int64()), ("sig", pa.int64()), ("at", pa.int32()), ("n", pa.int32()), ("context", pa.binary())]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sent: set[tuple[int, int]] = set()  # contexts that this task has given already; their copies go without bytes
+        for batch in steps(batches, 400_000):
+            if len(sent) > 300_000:
+                sent.clear()
+            rows: list[tuple] = []
+            for row, sig, text, wanted in zip(*(batch.column(c).to_pylist() for c in ("row", "sig", "text", "anchors"))):
+                raw = _raw(text)
+                keys, first, many = anchors_of(np.frombuffer(raw, dtype=np.uint8), depth=depth)
+                hit = np.isin(keys, np.array(wanted, dtype=np.int64))
+                for k, a, n in zip(keys[hit].tolist(), first[hit].tolist(), many[hit].tolist()):
+                    piece = raw[a : a + n + LENGTH - 1]
+                    same = xxhash.xxh3_64_intdigest(piece) - (1 << 63)
+                    rows.append((k, same, row, sig, a, n, None if (k, same) in sent else piece))
+                    sent.add((k, same))
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(zip(*rows), names)], [x for x, _ in names])
+
+    return run
 
 
 def _expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Sorted (anchor, same, weight, context) rows -> (anchor, same, runs) of repeated starts."""
+    """Sorted (anchor, same, context) rows -> (anchor, same, runs) of starts that repeat in another context or place."""
     held: list[tuple] = []
     size = 0
 
     def flush(rows):
-        # A context that is alone in its group has only its own copies to match.
+        # A context that is alone in its group has only its own copies to match: a string twice in a text has two anchors.
         alone = [(i == 0 or rows[i - 1][0] != r[0]) and (i + 1 == len(rows) or rows[i + 1][0] != r[0]) for i, r in enumerate(rows)]
         shared = [r for r, x in zip(rows, alone) if not x]
-        found = iter(repeated_starts([c for *_, c in shared]) if shared else [])
-        runs = []
-        for (*_, weight, context), x in zip(rows, alone):
-            starts = [] if x else runs_of(next(found))
-            runs.append([0, len(context) - LENGTH + 1] if weight > 1 else starts)
-        keep = [i for i, r in enumerate(runs) if r]
-        return pa.RecordBatch.from_arrays([pa.array([rows[i][0] for i in keep], pa.int64()), pa.array([rows[i][1] for i in keep], pa.int64()), pa.array([runs[i] for i in keep], pa.list_(pa.int32()))], ["anchor", "same", "runs"])
+        found = repeated_starts([r[2] for r in shared]) if shared else []
+        got = [(r[0], r[1], runs_of(starts)) for r, starts in zip(shared, found) if len(starts)]
+        return pa.RecordBatch.from_arrays([pa.array([r[0] for r in got], pa.int64()), pa.array([r[1] for r in got], pa.int64()), pa.array([r[2] for r in got], pa.list_(pa.int32()))], ["anchor", "same", "runs"])
 
     for batch in batches:
-        for row in zip(*(batch.column(c).to_pylist() for c in ("anchor", "same", "weight", "context"))):
+        for row in zip(*(batch.column(c).to_pylist() for c in ("anchor", "same", "context"))):
+            if held and row[:2] == held[-1][:2]:
+                continue  # another task sent these bytes too
             if size > BLOCK and row[0] != held[-1][0]:
                 yield flush(held)
                 held, size = [], 0
             held.append(row)
-            size += len(row[3])
+            size += len(row[2])
     if held:
         yield flush(held)
 
@@ -256,54 +264,52 @@ def _removed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(spans, pa.int64()), pa.array(sha)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
 
-def _windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in steps_of_contexts(batches):
-        for anchor, same, weight, context in zip(*(batch.column(c).to_pylist() for c in ("anchor", "same", "weight", "context"))):
-            n = len(context) - LENGTH + 1
-            keys = [xxhash.xxh3_128_digest(context[i : i + LENGTH]) for i in range(n)]
-            yield pa.RecordBatch.from_arrays([pa.array([anchor] * n), pa.array([same] * n), pa.array(range(n), pa.int32()), pa.array(keys, pa.binary()), pa.array([weight] * n)], ["anchor", "same", "start", "key", "weight"])
-
-
-def steps_of_contexts(batches):
-    return (b for b in batches if b.num_rows)
+def repeats(rows: DataFrame, group_limit: int = GROUP, depth: int = 0) -> DataFrame:
+    """(row, sig, places): for rows (row, sig, text) the repeated window starts as (at, runs) pieces.
 
-
-def repeats(rows: DataFrame, group_limit: int = 16_000_000) -> DataFrame:
-    """(row, places): for rows (row, text) the repeated window starts as (at, runs) pieces."""
+    Texts are strings or bytes; a row is named by ``row`` and ``sig``, and rows of one name are copies.
+    Without a ``sig``, ``row`` alone names it.
+    """
     spark = rows.sparkSession
-    seen = rows.mapInArrow(_anchor_rows, "anchor long, row long")
-    twice = seen.withColumn("n", F.count("*").over(W.partitionBy("anchor"))).where("n > 1")
-    wanted = twice.groupBy("row").agg(F.collect_set("anchor").alias("anchors"))
-    contexts = stored(rows.join(wanted, "row").select("row", "text", "anchors").mapInArrow(_contexts, "anchor long, same long, row long, at int, n int, context binary"), "contexts")
+    rows = rows if "sig" in rows.columns else rows.withColumn("sig", F.lit(0).cast("long"))
+    seen = stored(rows.mapInArrow(_anchor_rows(depth), "anchor long, row long, sig long"), "anchors")
+    # Counted by partial sums and joined, never gathered: a very common anchor is no heavy group here.
+    twice = seen.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor")
+    wanted = seen.join(twice, "anchor").groupBy("row", "sig").agg(F.collect_set("anchor").alias("anchors"))
+    contexts = rows.join(wanted, ["row", "sig"]).select("row", "sig", "text", "anchors")
+    contexts = stored(contexts.mapInArrow(_contexts(depth), "anchor long, same long, row long, sig long, at int, n int, context binary"), "contexts")
+    discard(seen)
     free_shuffles(spark)
-    # Sizes need no bytes: few anchors have more distinct contexts than a task should take.
-    sizes = contexts.groupBy("anchor", "same").agg(F.max("n").alias("n")).groupBy("anchor").agg(F.sum(F.col("n") + LENGTH - 1).alias("size"))
-    large = stored(sizes.where(F.col("size") > group_limit).select("anchor"), "large")
-    fold = lambda df: df.groupBy("anchor", "same").agg(F.count("*").alias("weight"), F.first("context", ignorenulls=True).alias("context"))
-    small, cut = contexts, None
-    if not large.isEmpty():
-        small = contexts.join(large, "anchor", "left_anti")
-        windows = fold(contexts.join(large, "anchor")).mapInArrow(_windows, "anchor long, same long, start int, key binary, weight long")
-        again = windows.groupBy("key").agg(F.sum("weight").alias("n")).where("n > 1").select("key")
-        cut = windows.join(again, "key").select("anchor", "same", F.array("start", F.col("start") + 1).alias("runs"))
-    # One exchange brings an anchor's contexts together; folding them then needs none.
-    folded = fold(small.select("anchor", "same", "context").repartition("anchor")).sortWithinPartitions("anchor", "same")
-    result = folded.mapInArrow(_expand, "anchor long, same long, runs array<int>")
-    result = stored(result if cut is None else result.unionByName(cut), "repeats")
+    counts = contexts.groupBy("anchor", "same").agg(F.count("*").alias("copies"), F.max("n").alias("n"))
+    copied = counts.where("copies > 1").select("anchor", "same", F.array(F.lit(0), F.col("n")).alias("runs"))
+    bytes_of = contexts.where("context is not null").select("anchor", "same", "context")
+    large = stored(counts.groupBy("anchor").agg(F.sum(F.col("n") + LENGTH - 1).alias("size")).where(F.col("size") > group_limit).select("anchor"), "large")
+    again = None
+    if depth < DEPTH and not large.isEmpty():
+        inner = bytes_of.join(large, "anchor", "left_semi").dropDuplicates(["anchor", "same"])
+        again = repeats(inner.select(F.col("anchor").alias("row"), F.col("same").alias("sig"), F.col("context").alias("text")), group_limit, depth + 1)
+        moved = F.flatten(F.transform("places", lambda p: F.transform(p["runs"], lambda x: x + p["at"])))
+        copied = copied.unionByName(again.select(F.col("row").alias("anchor"), F.col("sig").alias("same"), moved.alias("runs")))
+        bytes_of = bytes_of.join(large, "anchor", "left_anti")
+    found = bytes_of.repartition("anchor").sortWithinPartitions("anchor", "same").mapInArrow(_expand, "anchor long, same long, runs array<int>")
+    found = stored(found.unionByName(copied), "repeats")
     free_shuffles(spark)
-    places = contexts.select("anchor", "same", "row", "at").join(result, ["anchor", "same"])
-    out = stored(places.groupBy("row").agg(F.collect_list(F.struct("at", "runs")).alias("places")), "places")
-    discard(contexts)
+    places = contexts.select("anchor", "same", "row", "sig", "at").join(found, ["anchor", "same"])
+    out = stored(places.groupBy("row", "sig").agg(F.collect_list(F.struct("at", "runs")).alias("places")), "places")
+    for done in (contexts, large, found, *([again] if again is not None else [])):
+        discard(done)
     free_shuffles(spark)
     return out
 
 
 def removed_bytes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every document.
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every row.
 
-    Null counts as empty. Every copy of a repeated 200-byte string goes, the first included.
-    A doc_id names one text; a row that repeats both is one more copy. Rows without a doc_id
-    are named by a hash of their text.
+    Null counts as empty; a text of fewer than 200 bytes loses nothing. Every copy of a repeated
+    200-byte string goes, the first included. Each row is a text of its own: rows that repeat an id
+    are judged by their own texts, a row that repeats both id and text is one more copy, and rows
+    without an id count too. No rows: no rows. Other columns are not read.
     """
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).withColumn("row", F.coalesce("doc_id", F.xxhash64("text")))
-    return rows.join(repeats(rows.select("row", "text")), "row", "left").select("doc_id", "text", "places").mapInArrow(_removed, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    rows = text_rows(docs, id_col, text_col).select("doc_id", "text", F.xxhash64("text").alias("sig")).withColumn("row", F.coalesce("doc_id", F.lit(-(2**62))))
+    joined = rows.join(repeats(rows.select("row", "sig", "text")), ["row", "sig"], "left")
+    return joined.select("doc_id", "text", "places").mapInArrow(_removed, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
