@@ -14,7 +14,7 @@ from inferguard.llm.queries import TOKENIZERS
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return quality.quality_cascade(docs).where("kept").select(*docs.columns)
+    return quality.passing(docs)
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -30,11 +30,11 @@ def drop_similar(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def mix_sources_bounded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return mixing.calibrated(docs, bounded=True).where("chosen").select(*docs.columns)
+    return mixing.mixed(docs, bounded=True)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return mixing.calibrated(docs).where("chosen").select(*docs.columns)
+    return mixing.mixed(docs)
 
 
 def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
