@@ -72,6 +72,8 @@ def steps(batches: Iterator[pa.RecordBatch], limit: int = STEP_CHARS, rows: int
                 start, total = i, 0
             total += n
         yield batch.slice(start)
+        # Else a worker would keep what this batch took at most.
+        pa.default_memory_pool().release_unused()
 
 
 def one_of_each(docs: DataFrame, kept: DataFrame, id_col: str, text_col: str) -> DataFrame:
