@@ -1,8 +1,9 @@
 """Unigram piece encoding and decoding: Viterbi over a double-array trie of scored pieces.
 
-A batch's distinct segments (a run of spaces and what follows) are encoded together: every
-start position walks the trie at once, then the best path of all segments advances by end
-position, one vectorised step per length. Characters without a piece fall back to byte pieces;
+A step's new segments (a run of spaces and what follows) are encoded together: every start
+position walks the trie at once, then the best path of all segments advances by end position,
+one vectorised step per length. What a worker has encoded it keeps, up to a bound, so a common
+segment takes the search once. Characters without a piece fall back to byte pieces;
 a space becomes the marker U+2581 and comes back on decoding. A literal U+2581 in a text is
 written as its bytes, so that decoding returns every text exactly.
 """
@@ -10,8 +11,10 @@ written as its bytes, so that decoding returns every text exactly.
 from __future__ import annotations
 
 import re
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -25,6 +28,8 @@ UNKNOWN_PENALTY = 10.0
 SEGMENT = re.compile(r" +[^ ]*|[^ ]+")
 #: Longer segments (bytes) take a plain loop instead of one vector step per length.
 LONG = 192
+#: Bounds of what a worker keeps (segments, tokens), and bytes of new segments searched at once.
+KEPT_SEGMENTS, KEPT_TOKENS, SEARCHED = 120_000, 1_500_000, 250_000
 
 
 @dataclass
@@ -92,6 +97,7 @@ class Vocabulary:
         if len(found) != 256:
             raise ValueError("byte fallback needs 256 byte pieces")
         self.byte_ids = np.array([found[b] for b in range(256)], dtype=np.int32)
+        self.forget()
         self.raw = [bytes([int(p[3:5], 16)]) if k == "byte" else b"" if k == "control" else p.replace(MARK, " ").encode() for p, k in zip(pieces, kinds)]
 
     @classmethod
@@ -109,23 +115,45 @@ class Vocabulary:
             scores = [-float(np.log(min(-s, last + 1) + 2)) for s in scores]
         return cls([m.id_to_piece(i) for i in ids], scores, kinds)
 
+    def forget(self) -> None:
+        """Drop the kept segments: segment -> place, and where each place's tokens start."""
+        self.places: dict[str, int] = {}
+        self.starts, self.tokens = np.zeros(1, dtype=np.int64), np.zeros(0, dtype=np.int32)
+
     def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """(offsets, ids): ids of text i are ids[offsets[i]:offsets[i + 1]]. Null and empty texts have none."""
-        index: dict[str, int] = {}
-        order: list[int] = []
+        if len(self.places) > KEPT_SEGMENTS or len(self.tokens) > KEPT_TOKENS:
+            self.forget()
+        places, known = self.places, len(self.places)
+        order = array("q")
         counts = []
         for text in texts:
-            found = SEGMENT.findall(f" {text}" if self.prefix else text) if text else []
-            order += [index.setdefault(s, len(index)) for s in found]
-            counts.append(len(found))
-        starts, tokens = self._segments(list(index))
-        seg = np.array(order, dtype=np.int64)
-        sizes = starts[seg + 1] - starts[seg]
+            before = len(order)
+            if text:
+                order.extend([places.setdefault(s, len(places)) for s in SEGMENT.findall(f" {text}" if self.prefix else text)])
+            counts.append(len(order) - before)
+        self._learn(list(islice(places, known, None)))
+        seg = np.frombuffer(order, dtype=np.int64) if order else np.zeros(0, dtype=np.int64)
+        sizes = np.diff(self.starts)[seg]
         ends = np.cumsum(sizes)
         total = int(ends[-1]) if len(ends) else 0
-        ids = tokens[np.arange(total) + np.repeat(starts[seg] - (ends - sizes), sizes)]
+        at = np.arange(total)
+        at += np.repeat(self.starts[seg] - (ends - sizes), sizes)
         edges = np.r_[0, ends][np.r_[0, np.cumsum(counts, dtype=np.int64)]]
-        return edges.astype(np.int64), ids.astype(np.int32)
+        return edges.astype(np.int64), self.tokens[at]
+
+    def _learn(self, fresh: list[str]) -> None:
+        """Search the new segments, some at a time, and keep their tokens in order of place."""
+        starts, tokens, lo, size = [self.starts], [self.tokens], 0, 0
+        last = int(self.starts[-1])
+        for i, s in enumerate(fresh):
+            size += len(s)
+            if size >= SEARCHED or i + 1 == len(fresh):
+                found, ids = self._segments(fresh[lo : i + 1])
+                starts.append(last + found[1:])
+                tokens.append(ids)
+                last, lo, size = last + len(ids), i + 1, 0
+        self.starts, self.tokens = np.concatenate(starts), np.concatenate(tokens)
 
     def decode(self, ids) -> str:
         raw = self.raw
@@ -141,8 +169,9 @@ class Vocabulary:
         data = np.frombuffer(b"".join(coded), dtype=np.uint8)
         first = np.cumsum(sizes) - sizes
         start, stop, piece, gain = self._candidates(data, np.repeat(first + sizes, sizes))
-        own = np.repeat(np.arange(len(segments)), sizes)
+        own = np.repeat(np.arange(len(segments), dtype=np.int32), sizes)
         back = self._paths(first, sizes, own, start, stop, gain)
+        del gain, own
         return self._spell(data, first, sizes, back, start, stop, piece)
 
     def _candidates(self, data: np.ndarray, limit: np.ndarray):
@@ -243,14 +272,17 @@ class Vocabulary:
 
 
 def encode_documents(docs: DataFrame, vocabulary: Vocabulary, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_tokens, token_ids, round_trip (decoding gives the text back; null counts as empty) of every row."""
+    """doc_id, n_tokens, token_ids, round_trip (decoding gives the text back) of every row.
+
+    Null and empty texts have no tokens and count as given back. Rows that repeat an id, or have
+    none, are encoded each for itself. No rows: no rows. Other columns are not read.
+    """
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v = vocabulary
-        for batch in steps(batches, 2_500_000):
+        for batch in steps(batches, 350_000):
             texts = batch.column("text").to_pylist()
             edges, ids = v.encode(texts)
-            flat = ids.tolist()
-            same = [v.decode(flat[a:b]) == (t or "") for t, a, b in zip(texts, edges.tolist(), edges[1:].tolist())]
+            same = [v.decode(ids[a:b].tolist()) == (t or "") for t, a, b in zip(texts, edges.tolist(), edges[1:].tolist())]
             lists = pa.ListArray.from_arrays(pa.array(edges.astype(np.int32)), pa.array(ids))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(np.diff(edges)), lists, pa.array(same)], ["doc_id", "n_tokens", "token_ids", "round_trip"])
 
