@@ -82,7 +82,7 @@ def standard_rules() -> list[Rule]:
     ]
 
 
-def measure(docs: DataFrame, rules: list[Rule], sample_rows: int = 1_000, text_col: str = "text", times: int = 40) -> list[Measured]:
+def measure(docs: DataFrame, rules: list[Rule], sample_rows: int = 1_000, text_col: str = "text", times: int = 5) -> list[Measured]:
     """Rules with microseconds a row and rejection rate on about ``sample_rows`` random rows, best first.
 
     No rows, or none that the base rules let pass: the given order. The sample only decides the
