@@ -12,6 +12,10 @@ from . import bruteforce as bf
 ORACLE_DIR = os.environ.get("INFERGUARD_ORACLE_DIR", "/root/testdata/sf0.01")
 
 
+#: Longer than any basket.
+ANY = 1_000_000
+
+
 def base(item: str = "p_brand", max_len: int = 5, share: float = 0.4, pairs: str | None = None) -> str:
     """CTEs: bi (b, i), it (i, sup, secret, id), tree nodes at fan-out four are built where needed."""
     pairs = pairs or f"SELECT DISTINCT l_orderkey AS b, CAST({item} AS VARCHAR) AS i FROM lineitem JOIN part ON l_partkey = p_partkey"
@@ -34,14 +38,14 @@ def joined(names: list[str]) -> str:
     return " || '|' || ".join(names)
 
 
-def sars(k: int, where: str = "true") -> str:
+def sars(k: int, where: str = "true", max_len: int = 5) -> str:
     """Rules with k antecedent items: each union's sensitive members in turn."""
     parts = []
     for j in range(1, k + 2):
         rest = [f"u.s{m}" for m in range(1, k + 2) if m != j]
         on = " AND ".join(f"a.s{m} = {r}" for m, r in enumerate(rest, 1))
         parts.append(f"SELECT {joined(rest)} AS antecedent, u.s{j} AS consequent, CAST(u.n AS BIGINT) AS sup_both, CAST(a.n AS BIGINT) AS sup_ant FROM un u JOIN it ON it.i = u.s{j} AND it.secret JOIN an a ON {on}")
-    return f"{base()}, un AS {level(k + 1)}, an AS {level(k)}, r AS ({' UNION ALL '.join(parts)}) SELECT antecedent, consequent, sup_both, sup_ant, round(CAST(sup_both AS DOUBLE) / sup_ant, 6) AS conf FROM r WHERE {where}"
+    return f"{base(max_len=max_len)}, un AS {level(k + 1)}, an AS {level(k)}, r AS ({' UNION ALL '.join(parts)}) SELECT antecedent, consequent, sup_both, sup_ant, round(CAST(sup_both AS DOUBLE) / sup_ant, 6) AS conf FROM r WHERE {where}"
 
 
 TREE = """, pub AS (SELECT i, sup, row_number() OVER (ORDER BY i) - 1 AS k, count(*) OVER () AS np FROM it WHERE NOT secret),
@@ -75,10 +79,15 @@ def mapping_rows(w: bf.World, lost: dict) -> str:
     return values({"item": "VARCHAR", "reason": "VARCHAR", "support": "BIGINT", "loss": "DOUBLE"}, rows)
 
 
+@lru_cache
+def losses(w: bf.World, rho: Fraction, method: str) -> dict:
+    return {i: Fraction(1) for i in w.secret} if method == "hide" else bf.suppress(w, rho) if method == "suppress" else bf.specialize(w, rho)[0]
+
+
 def point(w: bf.World, value: str, rho: Fraction, methods=("hide", "suppress", "specialize")) -> list[tuple]:
     out = []
     for m in methods:
-        lost = {i: Fraction(1) for i in w.secret} if m == "hide" else bf.suppress(w, rho) if m == "suppress" else bf.specialize(w, rho)[0]
+        lost = losses(w, rho, m)
         gone = {i for i, x in lost.items() if x == 1}
         out.append((value, m, len(w.baskets), round(float(w.average(lost)), 6), len(gone & w.secret), len(gone - w.secret)))
     return out
@@ -108,8 +117,43 @@ def brute() -> dict[str, str]:
         "w_fanout": values(POINT, [r for f in (2, 8) for r in point(world(fanout=f), str(f), half, ("specialize",))]),
         "w_share": values(POINT, [r for s in (0.2, 0.6) for r in point(world(share=s), str(s), half)]),
         "w_dataset_e3": values(POINT, point(world("p_name"), "E3", half)),
+        **grid_points(w, half),
+        **injection(),
+    }
+
+
+def grid_points(w: bf.World, half: Fraction) -> dict[str, str]:
+    """One oracle for each grid point whose brute force is quick."""
+    out = {"w_dataset_e1": values(POINT, point(w, "E1", half))}
+    for k in (2, 3, 5):
+        out[f"w_length_{k}"] = values(POINT, point(world(max_len=k), str(k), half))
+    for x in ("0.3", "0.5", "0.7", "0.9"):
+        out[f"w_rho_{x.replace('.', '_')}"] = values(POINT, point(w, x, Fraction(x)))
+    for f in (2, 4, 6, 8, 10):
+        out[f"w_fanout_{f}"] = values(POINT, point(world(fanout=f), str(f), half, ("specialize",)))
+    for s in (0.1, 0.2, 0.3, 0.4, 0.5, 0.6):
+        out[f"w_share_{str(s).replace('.', '_')}"] = values(POINT, point(world(share=s), str(s), half))
+    return out
+
+
+def injection() -> dict[str, str]:
+    """Keep-and-inject by plain loops, alone and beside specialization."""
+    orders = bf.order_baskets(ORACLE_DIR)
+    every = bf.World(orders.values())
+    n, items = bf.counted_sizes(every, orders, 0.2)
+    out = {
+        "l_inject_loss": values({"avg_loss": "DOUBLE"}, [(round(float(bf.inject_average(every, orders, 0.5)), 6),)]),
+        "r_counted": values({"n": "BIGINT", "n_noisy": "BIGINT"}, [(n, items)]),
     }
 
+    def both(value: str, k: int, rho: Fraction) -> str:
+        short, w = {o: b for o, b in orders.items() if len(b) <= k}, world(max_len=k)
+        lost = round(float(bf.inject_average(w, short, float(1 - rho))), 6)
+        return values(POINT, [*point(w, value, rho, ("specialize",)), (value, "inject", len(short), lost, 0, 0)])
+
+    out |= {f"w_inject_{k}": both(str(k), k, Fraction(1, 2)) for k in (2, 3, 5)} | {"w_inject": both("3", 3, Fraction(1, 2))}
+    return out | {f"w_inject_rho_{x.replace('.', '_')}": both(x, 5, Fraction(x)) for x in ("0.3", "0.5", "0.7")}
+
 
 def _cost(w: bf.World, step) -> Fraction:
     """Residual loss of a step's victims."""
@@ -123,8 +167,8 @@ def oracle_sql() -> dict[str, str]:
         "m_support_k2": k2,
         "m_cover_intersection": k2,
         "m_support_k3": f"{base()}, un AS {level(3)} SELECT s1 || '|' || s2 || '|' || s3 AS itemset, CAST(n AS BIGINT) AS tx_support FROM un",
-        **{f"m_sar_k{k}": sars(k) for k in (1, 2, 3)},
-        **{f"m_violations_k{k}": sars(k, "2 * sup_both >= sup_ant") for k in (1, 2, 3)},
+        **{f"m_sar_k{k}": sars(k) for k in (1, 2, 3, 4)},
+        **{f"m_violations_k{k}": sars(k, "2 * sup_both >= sup_ant") for k in (1, 2, 3, 4)},
         "m_profile": " UNION ALL ".join(f"SELECT {k} AS size, count(*) AS n_sar, count(*) FILTER (WHERE 2 * sup_both >= sup_ant) AS n_violating FROM ({sars(k)})" for k in (1, 2, 3, 4)),
         "m_attack": f"{base()}, h AS (SELECT b FROM bi WHERE i = (SELECT min(i) FROM it WHERE NOT secret)) SELECT bi.i AS consequent, count(*) AS hits, round(CAST(count(*) AS DOUBLE) / (SELECT count(*) FROM h), 6) AS conf FROM bi JOIN h ON bi.b = h.b JOIN it ON it.i = bi.i AND it.secret GROUP BY bi.i",
         "m_group_exposure": f"{base()}, sg AS (SELECT bi.b, coalesce(string_agg(bi.i, '|' ORDER BY bi.i) FILTER (WHERE NOT it.secret), '') AS signature FROM bi JOIN it ON it.i = bi.i GROUP BY bi.b), sz AS (SELECT signature, count(*) AS group_size FROM sg GROUP BY signature HAVING count(*) >= 5) SELECT sg.signature, bi.i AS consequent, count(*) AS hits, group_size, round(CAST(count(*) AS DOUBLE) / group_size, 6) AS share FROM sg JOIN sz ON sg.signature = sz.signature JOIN bi ON bi.b = sg.b JOIN it ON it.i = bi.i AND it.secret GROUP BY sg.signature, bi.i, group_size",
@@ -141,6 +185,9 @@ def oracle_sql() -> dict[str, str]:
         "s_residual": "SELECT CAST(NULL AS VARCHAR) AS antecedent, CAST(NULL AS VARCHAR) AS consequent, CAST(NULL AS BIGINT) AS sup_both, CAST(NULL AS BIGINT) AS sup_ant, CAST(NULL AS DOUBLE) AS conf WHERE false",
         "t_specialize_residual": "SELECT CAST(NULL AS INTEGER) AS size, CAST(NULL AS BIGINT) AS sup_both, CAST(NULL AS BIGINT) AS sup_ant WHERE false",
         "u_truthful": "SELECT CAST(NULL AS INTEGER) AS size, CAST(NULL AS BIGINT) AS support WHERE false",
+        "m_public_adversary": " UNION ALL ".join(f"SELECT * FROM ({sars(k, '10 * sup_both >= 3 * sup_ant AND NOT list_has_any(string_split(antecedent, chr(124)), (SELECT list(i) FROM it WHERE secret))', ANY)})" for k in (1, 2)),
+        "l_payoff": f"WITH r AS ({sars(3, '10 * sup_both >= 3 * sup_ant', ANY)}), h AS (SELECT unnest(string_split(antecedent, '|') || [consequent]) AS item FROM r), c AS (SELECT item, count(*) AS n FROM h GROUP BY item), s AS ({base(max_len=ANY)} SELECT i AS item, sup FROM it) SELECT s.item, coalesce(n, 0) AS n_rules, sup AS support, round(CAST(coalesce(n, 0) AS DOUBLE) / sup, 6) AS payoff FROM s LEFT JOIN c ON c.item = s.item",
+        "r_keep_sized": f"{base(max_len=ANY)}, z AS (SELECT b, count(*) AS n, CAST(('0x' || substr(md5('k42n:' || CAST(b AS VARCHAR)), 1, 8)) AS BIGINT) / 4294967296.0 AS u FROM bi GROUP BY b) SELECT CAST(n AS INTEGER) AS n, CAST(sum(least(n, CASE WHEN u < 0.25 THEN 0 WHEN u < 0.5 THEN 1 ELSE 2 END)) AS BIGINT) AS kept FROM z GROUP BY n",
         "r_keep": f"{base()}, u AS (SELECT bi.b, bi.i, CAST(('0x' || substr(md5('k42:' || CAST(bi.b AS VARCHAR) || ':' || CAST(it.id AS VARCHAR)), 1, 8)) AS BIGINT) / 4294967296.0 < 0.5 AS stays FROM bi JOIN it ON it.i = bi.i) SELECT b AS basket_id, coalesce(string_agg(i, '|' ORDER BY i) FILTER (WHERE stays), '') AS kept FROM u GROUP BY b",
         "r_noisy": f"{base(max_len=3)}, bs AS (SELECT DISTINCT b FROM bi), g AS (SELECT bs.b, it.i, it.id, bi.i IS NOT NULL AS has FROM bs CROSS JOIN it LEFT JOIN bi ON bi.b = bs.b AND bi.i = it.i), n AS (SELECT b, has, CAST(('0x' || substr(md5(CASE WHEN has THEN 'k42:' ELSE 'i42:' END || CAST(b AS VARCHAR) || ':' || CAST(id AS VARCHAR)), 1, 8)) AS BIGINT) / 4294967296.0 < 0.5 AS hit FROM g) SELECT b AS basket_id, count(*) FILTER (WHERE hit) AS n_noisy, count(*) FILTER (WHERE has AND NOT hit) AS n_lost FROM n GROUP BY b",
         "w_lenfilter": "WITH p AS (SELECT l_orderkey, count(DISTINCT p_brand) AS n FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_orderkey) SELECT count(*) AS n, count(*) FILTER (WHERE n <= 5) AS n_kept, CAST(max(n) AS INTEGER) AS longest FROM p",

@@ -84,7 +84,7 @@ def _sar_k(k, violating=False):
 
 for _k in (2, 3):
     REGISTRY[f"m_support_k{_k}"] = _support_k(_k)
-for _k in (1, 2, 3):
+for _k in (1, 2, 3, 4):
     REGISTRY[f"m_sar_k{_k}"] = _sar_k(_k)
     REGISTRY[f"m_violations_k{_k}"] = _sar_k(_k, True)
 
@@ -355,7 +355,12 @@ def u_truthful(spark, sf_dir):
     t = tree_of(data)
     m = specialize.topdown_specialize(data, t)
     out = src.fold(m.apply(data.baskets))
-    bad = mining.untrue(mining.mine_rules(out, 50, 0.1), src.fold(suppress.apply_mapping(data.folded(), {i: m.target.get(i, i) for i in data.catalog().names if i not in m.suppressed})), 50)
+    # A published node holds in an original basket if any of its leaves is there: by the tree's closure, not by the mapping.
+    nodes = spark.createDataFrame([(n,) for n in sorted({m.target.get(i, i) for i in data.catalog().names if i not in m.suppressed})], "node int")
+    closure = t.closure(spark).unionByName(spark.createDataFrame([(s, s) for s in sorted(data.catalog().sensitive)], "node int, leaf int"))
+    held = data.baskets.select("basket_id", F.explode("items").alias("leaf")).join(F.broadcast(closure.join(nodes, "node", "left_semi")), "leaf")
+    again = held.groupBy("basket_id").agg(F.array_sort(F.collect_set("node")).alias("items")).withColumn("weight", F.lit(1).cast("long"))
+    bad = mining.untrue(mining.mine_rules(out, 50, 0.1), src.fold(again), 50)
     return bad.select(F.size("antecedent").alias("size"), "support")
 
 

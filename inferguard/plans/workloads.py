@@ -24,7 +24,17 @@ def tree_of(data: Dataset, fanout: int = 4) -> Hierarchy:
 
 
 def all_items_tree(data: Dataset, fanout: int = 4) -> Hierarchy:
-    return Hierarchy.fanout(data.catalog().names, fanout)
+    """The tree of ``tree_of`` with the sensitive items as further leaves, each beside its nearest public item before it.
+
+    Without those leaves it is the tree that specialization uses, node for node.
+    """
+    c, t = data.catalog(), tree_of(data, fanout)
+    children = dict(t.children)
+    for s in sorted(c.sensitive):
+        beside = max((p for p in c.public if p < s), default=min(c.public))
+        at = t.parent[beside]
+        children[at] = tuple(sorted((*children[at], s)))
+    return Hierarchy(t.root, children, {**c.names, **t.names})
 
 
 def run_point(name: str, spark: SparkSession, sf_dir: str, *, param: str = "", value: str = "", encoding: str = "E1", rho=0.5, fanout: int = 4, share: float = 0.4, max_len: int | None = 5, only: int | None = None, methods=("hide", "suppress", "specialize"), budget: int | None = 20_000_000) -> list[tuple]:
