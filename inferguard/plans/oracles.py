@@ -129,6 +129,9 @@ def grid_points(w: bf.World, half: Fraction) -> dict[str, str]:
         out[f"w_length_{k}"] = values(POINT, point(world(max_len=k), str(k), half))
     for x in ("0.3", "0.5", "0.7", "0.9"):
         out[f"w_rho_{x.replace('.', '_')}"] = values(POINT, point(w, x, Fraction(x)))
+    for k in (16, 32):
+        out[f"w_domain_{k}"] = values(POINT, point(bf.restricted_world(ORACLE_DIR, "p_name", k), str(k), half))
+    out["w_domain"] = out["w_domain_16"]
     for f in (2, 4, 6, 8, 10):
         out[f"w_fanout_{f}"] = values(POINT, point(world(fanout=f), str(f), half, ("specialize",)))
     for s in (0.1, 0.2, 0.3, 0.4, 0.5, 0.6):
@@ -200,6 +203,20 @@ def oracle_sql() -> dict[str, str]:
         "op_running_loss": f"{base()} SELECT i AS item, CAST(sum(sup) OVER (ORDER BY sup, i ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running FROM it",
         "op_policy_asof": "WITH x AS (SELECT event_id, event_type, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_purchase FROM events) SELECT event_id, last_purchase FROM x WHERE event_type = 'error'",
         "fn_arrays": f"{base()}, z AS (SELECT bi.b, it.id FROM bi JOIN it ON it.i = bi.i) SELECT b AS basket_id, CAST(count(*) FILTER (WHERE id > 2) + 2 AS INTEGER) AS n_union, CAST(count(*) FILTER (WHERE id <= 3) AS INTEGER) AS n_both, CAST(sum(id) AS INTEGER) AS total, max(id) > 20 AS any_high, max(id) < 20 AS all_low FROM z GROUP BY b",
+        "op_set_union": "SELECT p_brand AS item FROM part WHERE p_type = 'PROMO' UNION SELECT p_brand FROM part WHERE p_type = 'SMALL'",
+        "op_set_intersect": "SELECT p_brand AS item FROM part WHERE p_type = 'PROMO' INTERSECT SELECT p_brand FROM part WHERE p_type = 'SMALL'",
+        "op_set_except": "WITH p AS (SELECT l_orderkey AS b, p_name AS i FROM lineitem JOIN part ON l_partkey = p_partkey), x AS (SELECT i FROM p EXCEPT ALL SELECT * FROM (SELECT DISTINCT i FROM p WHERE b < 40)) SELECT i AS item, count(*) AS n FROM x GROUP BY i",
+        "op_semi_node": f"{base()}{TREE} SELECT DISTINCT b AS basket_id FROM bi SEMI JOIN (SELECT i FROM pub WHERE k < 4 * (SELECT CASE WHEN max(np) > 16 THEN 4 ELSE 1 END FROM pub)) f ON f.i = bi.i",
+        "op_loss_outer": f"{base(max_len=ANY)}, f AS (SELECT i, count(*) AS n FROM bi JOIN sizes ON bi.b = sizes.b WHERE sizes.n = 12 GROUP BY i) SELECT it.i AS item, coalesce(n, 0) AS n FROM it LEFT JOIN f ON f.i = it.i",
+        "op_grouping_sets": "SELECT p_type, p_brand, count(*) AS n, max(p_size) AS largest FROM part GROUP BY GROUPING SETS ((p_type), (p_brand), ())",
+        "op_contains": f"{base(max_len=ANY)} SELECT bi.b AS basket_id, CAST(count(*) AS INTEGER) AS n FROM bi JOIN it ON it.i = bi.i GROUP BY bi.b HAVING count(*) FILTER (WHERE it.id <= 2) = 2",
+        "op_top_rules": f"SELECT antecedent, consequent, sup_both FROM ({sars(1, max_len=ANY)}) ORDER BY sup_both DESC, antecedent, consequent LIMIT 20",
+        **{name: "SELECT p_brand AS item, count(DISTINCT l_orderkey) AS n FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY p_brand" for name in ("src_text", "src_pairs_csv", "src_pairs_json", "src_pairs_orc", "src_pairs_parquet")},
+        "src_decode": f"{base(max_len=ANY)} SELECT b AS basket_id, string_agg(i, '|' ORDER BY i) AS items FROM bi GROUP BY b",
+        "src_document_words": r"WITH w AS (SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(text), '\p{L}+')) AS item FROM documents), t AS (SELECT item, count(*) AS support FROM w GROUP BY item) SELECT item, support FROM t ORDER BY support DESC, item LIMIT 50",
+        "st_sliding_support": "WITH x AS (SELECT user_id, event_type, CAST(ts AS DATE) - CAST(k AS INTEGER) AS d FROM events, (VALUES (0), (1)) v(k)), g AS (SELECT user_id, d, count(DISTINCT event_type) AS n FROM x GROUP BY 1, 2) SELECT CAST(n AS INTEGER) AS n_items, count(*) AS n FROM g GROUP BY n",
+        "st_frozen": "SELECT CAST(CASE WHEN event_type = 'error' THEN 0 ELSE 1 END AS INTEGER) AS n_items, count(*) AS n FROM events GROUP BY 1",
+        "st_session_support": "WITH x AS (SELECT user_id, event_type, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS f FROM events), s AS (SELECT *, sum(f) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM x), g AS (SELECT user_id, k, count(DISTINCT event_type) AS n FROM s GROUP BY 1, 2) SELECT CAST(n AS INTEGER) AS n_items, count(*) AS n FROM g GROUP BY n",
         "fn_uniform": "SELECT o_orderkey, round(CAST(('0x' || substr(md5('x:' || CAST(o_orderkey AS VARCHAR)), 1, 8)) AS BIGINT) / 4294967296.0, 9) AS u FROM orders",
         "fn_json": "SELECT CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events GROUP BY 1",
         "st_running_support": "SELECT CAST(json_extract_string(props, '$.k') AS INTEGER) AS item_id, count(*) AS support FROM events GROUP BY 1",

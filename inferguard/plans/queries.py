@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from contextvars import ContextVar
 from fractions import Fraction
+from uuid import uuid4
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -466,6 +467,99 @@ def op_policy_asof(spark, sf_dir):
     return ev.select("event_id", "event_type", last.alias("last_purchase")).where("event_type = 'error'").select("event_id", "last_purchase")
 
 
+def _brands_by(spark, sf_dir, kind):
+    part = src.load_table(spark, sf_dir, "part", "p_type", "p_brand")
+    return part.where(F.col("p_type") == kind).select(F.col("p_brand").alias("item"))
+
+
+@query
+def op_set_union(spark, sf_dir):
+    return _brands_by(spark, sf_dir, "PROMO").union(_brands_by(spark, sf_dir, "SMALL")).distinct()
+
+
+@query
+def op_set_intersect(spark, sf_dir):
+    return _brands_by(spark, sf_dir, "PROMO").intersect(_brands_by(spark, sf_dir, "SMALL"))
+
+
+@query
+def op_set_except(spark, sf_dir):
+    """Sales of each item beyond one, if an order with a key under 40 has it: a difference of bags."""
+    pairs = src.order_items(spark, sf_dir, "p_name")
+    return pairs.select("item").exceptAll(pairs.where("basket < 40").select("item").distinct()).groupBy("item").agg(F.count("*").alias("n"))
+
+
+@query
+def op_semi_node(spark, sf_dir):
+    """Baskets under the first group of the tree."""
+    data = e1(spark, sf_dir)
+    t = tree_of(data)
+    under = t.closure(spark).where(F.col("node") == t.children[t.root][0]).select(F.col("leaf").alias("item_id"))
+    rows = data.baskets.select("basket_id", F.explode("items").alias("item_id"))
+    return rows.join(F.broadcast(under), "item_id", "left_semi").select("basket_id").distinct()
+
+
+@query
+def op_loss_outer(spark, sf_dir):
+    """Every item with the number of baskets of five that hold it, none included."""
+    data = e1(spark, sf_dir, max_len=None)
+    full = data.baskets.where(F.size("items") == 12).select(F.explode("items").alias("item_id")).groupBy("item_id").agg(F.count("*").alias("n"))
+    return data.items.join(full, "item_id", "left").select("item", F.coalesce("n", F.lit(0)).cast("long").alias("n"))
+
+
+@query
+def op_grouping_sets(spark, sf_dir):
+    src.load_table(spark, sf_dir, "part", "p_type", "p_brand", "p_size").createOrReplaceTempView("grouped_part")
+    return spark.sql("SELECT p_type, p_brand, count(*) AS n, max(p_size) AS largest FROM grouped_part GROUP BY GROUPING SETS ((p_type), (p_brand), ())")
+
+
+@query
+def op_contains(spark, sf_dir):
+    """Baskets that hold both of the first two items."""
+    data = e1(spark, sf_dir, max_len=None)
+    return data.baskets.where(F.forall(ids([1, 2]), lambda x: F.array_contains("items", x))).select("basket_id", F.size("items").alias("n"))
+
+
+@query
+def op_top_rules(spark, sf_dir):
+    """The twenty rules of one antecedent item with the most baskets behind them."""
+    data = e1(spark, sf_dir, max_len=None)
+    return named_rules(data, rules.sensitive_rules(data.folded(), data.catalog().sensitive, 1)).orderBy(F.desc("sup_both"), "antecedent", "consequent").limit(20).select("antecedent", "consequent", "sup_both")
+
+
+def _written(spark, df, fmt):
+    """``df`` as files of a format, in a folder of the warehouse that every executor reaches."""
+    path = f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/inferguard-{fmt}-{uuid4().hex}"
+    writer = df.write.option("header", True) if fmt == "csv" else df.write
+    writer.format(fmt).save(path)
+    return path
+
+
+@query
+def src_text(spark, sf_dir):
+    """Transactions written one to a line and read again: supports."""
+    lines = src.order_items(spark, sf_dir).groupBy("basket").agg(F.concat_ws(",", F.collect_set("item")).alias("value")).select("value")
+    return src.read_transactions_text(spark, _written(spark, lines, "text"), ",").groupBy("item").agg(F.count("*").alias("n"))
+
+
+def _pairs(fmt):
+    def run(spark, sf_dir):
+        rows = src.order_items(spark, sf_dir).distinct().select(F.col("basket").cast("string").alias("basket"), "item")
+        return src.read_pairs(spark, _written(spark, rows, fmt), fmt).groupBy("item").agg(F.countDistinct("basket").alias("n"))
+
+    return run
+
+
+REGISTRY |= {f"src_pairs_{fmt}": _pairs(fmt) for fmt in ("csv", "json", "orc", "parquet")}
+
+
+@query
+def src_decode(spark, sf_dir):
+    """Baskets with their items' names again."""
+    data = e1(spark, sf_dir, max_len=None)
+    return src.decode(data.baskets, data.items).select("basket_id", F.concat_ws("|", "items").alias("items"))
+
+
 @query
 def fn_arrays(spark, sf_dir):
     b = e1(spark, sf_dir).baskets
@@ -551,6 +645,32 @@ def st_running_support(spark, sf_dir):
     return frozen.run_available(frozen.running_support(rows), "st_running_support", "complete").select("item_id", "support")
 
 
+@query
+def st_sliding_support(spark, sf_dir):
+    df = frozen.stream_baskets(_event_stream(spark, sf_dir), "2 days", slide="1 day", watermark="3650 days")
+    out = frozen.run_available(df, "st_sliding_support", "complete")
+    return out.groupBy(F.size("items").alias("n_items")).agg(F.count("*").alias("n"))
+
+
+@query
+def st_session_support(spark, sf_dir):
+    df = frozen.stream_baskets(_event_stream(spark, sf_dir), "1 day", gap="6 hours", watermark="3650 days")
+    out = frozen.run_available(df, "st_session_support", "complete")
+    return out.groupBy(F.size("items").alias("n_items")).agg(F.count("*").alias("n"))
+
+
+@query
+def st_frozen(spark, sf_dir):
+    """Event baskets, as a stream, under the mapping that hides every sensitive event type."""
+    data = src.dataset(spark, sf_dir, "E7b", max_len=None)
+    m = suppress.hide_all_sensitive(data)
+    number = {v: k for k, v in data.catalog().names.items()}
+    table = F.create_map(*[F.lit(x) for name, i in number.items() for x in (name, i)])
+    rows = _event_stream(spark, sf_dir).select(F.col("event_id").alias("basket_id"), F.array(F.element_at(table, F.col("event_type"))).alias("items"), F.lit(1).cast("long").alias("weight"))
+    out = frozen.run_available(frozen.apply_frozen(rows, m), "st_frozen")
+    return out.groupBy(F.size("items").alias("n_items")).agg(F.count("*").alias("n"))
+
+
 # Baskets of every length, where the query's own SQL stops at five items (r_noisy: three)
 
 SHORT = (

@@ -93,7 +93,7 @@ def session_items(spark: SparkSession, sf_dir: str, item: str = "k") -> DataFram
 def document_words(spark: SparkSession, sf_dir: str, vocabulary: int = 50) -> DataFrame:
     """Words of documents, the ``vocabulary`` of widest use."""
     docs = load_table(spark, sf_dir, "documents", "doc_id", "text")
-    words = docs.select(F.col("doc_id").alias("basket"), F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit("([a-z]+)")))).alias("item"))
+    words = docs.select(F.col("doc_id").alias("basket"), F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(r"(\p{L}+)")))).alias("item"))
     top = words.groupBy("item").count().orderBy(F.desc("count"), "item").limit(vocabulary).select("item")
     return words.join(F.broadcast(top), "item").select("basket", "item")
 
@@ -155,7 +155,10 @@ def decode(baskets: DataFrame, items: DataFrame) -> DataFrame:
 
 
 def dataset(spark: SparkSession, sf_dir: str, encoding: str = "E1", max_len: int | None = 5, share: float = 0.4, only: int | None = None) -> Dataset:
-    """An encoding with the default policy; ``only`` keeps that many items, nested by MD5 order."""
+    """An encoding with the default policy; ``only`` keeps that many items, nested by MD5 order.
+
+    The kept items are sensitive as they are among all, so a larger choice extends a smaller one.
+    """
     pairs = ENCODINGS[encoding](spark, sf_dir)
     policy = None
     if encoding == "E7b":
@@ -163,7 +166,9 @@ def dataset(spark: SparkSession, sf_dir: str, encoding: str = "E1", max_len: int
     if encoding == "E10":
         policy = pairs.select("item").distinct().withColumn("is_sensitive", F.col("item") == "toxic=1")
     if only is not None:
-        kept = pairs.select("item").distinct().orderBy(F.md5(F.concat_ws(":", F.lit("d42"), "item"))).limit(only)
+        names = pairs.where("item is not null").select(F.col("item").cast("string").alias("item")).distinct()
+        kept = names.orderBy(F.md5(F.concat_ws(":", F.lit("d42"), "item"))).limit(only)
+        policy = (choose_sensitive(names, share) if policy is None else policy).join(F.broadcast(kept), "item", "left_semi")
         pairs = pairs.join(F.broadcast(kept), "item", "left_semi")
     return encode(pairs, policy, max_len, share)
 

@@ -31,9 +31,12 @@ def running_support(stream: DataFrame) -> DataFrame:
 
 
 class DriftMonitor:
-    """foreachBatch sink: keeps folded baskets in the given path and alerts at rho or above."""
+    """foreachBatch sink: keeps folded baskets in the given path and alerts at rho or above.
 
-    def __init__(self, path: str, sensitive, rho, max_size: int = 2):
+    Antecedents of every size are looked at unless ``max_size`` names a weaker adversary.
+    """
+
+    def __init__(self, path: str, sensitive, rho, max_size: int | None = None):
         self.path, self.sensitive, self.rho, self.max_size = path, set(sensitive), rho, max_size
         self.alerts: list[tuple[int, int]] = []
 
