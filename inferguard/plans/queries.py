@@ -674,7 +674,7 @@ def st_frozen(spark, sf_dir):
 # Baskets of every length, where the query's own SQL stops at five items (r_noisy: three)
 
 SHORT = (
-    "m_item_support", "m_support_k2", "m_support_k3", "m_sar_k1", "m_sar_k2", "m_sar_k3", "m_violations_k1", "m_violations_k2", "m_violations_k3", "m_profile", "m_group_exposure",
+    "m_item_support", "m_support_k2", "m_support_k3", "m_sar_k1", "m_sar_k2", "m_sar_k3", "m_sar_k4", "m_violations_k1", "m_violations_k2", "m_violations_k3", "m_violations_k4", "m_profile", "m_group_exposure",
     "m_attack", "m_cover_intersection", "l_node_loss", "l_gil", "l_split_gain", "l_hide_loss", "l_suppressed_share", "s_greedy", "s_greedy_static", "s_greedy_bounded", "s_hide_all",
     "t_specialize", "t_specialize_trace", "t_fanout_tree", "t_apply_cut", "r_keep", "r_noisy", "op_subtree_range", "op_cube_status", "op_anti_suppress", "op_payoff_rank", "op_running_loss",
     "fn_arrays", "src_sessions", "src_records",
