@@ -28,6 +28,8 @@ LENGTH, GRAM = 200, 64
 BLOCK, GROUP = 1_500_000, 3_000_000
 #: Times that a group is dealt out again at most; what is larger even then is expanded as it is.
 DEPTH = 8
+#: A key with more than one in so many of a table's rows is hot: there are fewer of them than this, and they are broadcast.
+HOT = 1_000
 
 
 def sliding(x: np.ndarray, width: int, pick) -> np.ndarray:
@@ -264,6 +266,12 @@ def _removed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(spans, pa.int64()), pa.array(sha)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
 
+def _hot(counts: DataFrame, n: str) -> tuple[DataFrame, DataFrame]:
+    """(counts of the hot keys, fewer than HOT; the others)."""
+    total = counts.agg(F.sum(n)).first()[0] or 0
+    return counts.where(F.col(n) * HOT > total), counts.where(F.col(n) * HOT <= total)
+
+
 def repeats(rows: DataFrame, group_limit: int = GROUP, depth: int = 0) -> DataFrame:
     """(row, sig, places): for rows (row, sig, text) the repeated window starts as (at, runs) pieces.
 
@@ -273,14 +281,18 @@ def repeats(rows: DataFrame, group_limit: int = GROUP, depth: int = 0) -> DataFr
     spark = rows.sparkSession
     rows = rows if "sig" in rows.columns else rows.withColumn("sig", F.lit(0).cast("long"))
     seen = stored(rows.mapInArrow(_anchor_rows(depth), "anchor long, row long, sig long"), "anchors")
-    # Counted by partial sums and joined, never gathered: a very common anchor is no heavy group here.
-    twice = seen.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor")
-    wanted = seen.join(twice, "anchor").groupBy("row", "sig").agg(F.collect_set("anchor").alias("anchors"))
+    # Counted by partial sums; rows of a hot anchor are found where they are, the others meet their count by anchor.
+    twice = stored(seen.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1"), "twice")
+    hot, cold = _hot(twice, "n")
+    hot = F.broadcast(hot.select("anchor"))
+    shared = seen.join(hot, "anchor", "left_semi").unionByName(seen.join(hot, "anchor", "left_anti").join(cold.select("anchor"), "anchor", "left_semi"))
+    wanted = shared.groupBy("row", "sig").agg(F.collect_set("anchor").alias("anchors"))
     contexts = rows.join(wanted, ["row", "sig"]).select("row", "sig", "text", "anchors")
     contexts = stored(contexts.mapInArrow(_contexts(depth), "anchor long, same long, row long, sig long, at int, n int, context binary"), "contexts")
     discard(seen)
+    discard(twice)
     free_shuffles(spark)
-    counts = contexts.groupBy("anchor", "same").agg(F.count("*").alias("copies"), F.max("n").alias("n"))
+    counts = stored(contexts.groupBy("anchor", "same").agg(F.count("*").alias("copies"), F.max("n").alias("n")), "copies")
     copied = counts.where("copies > 1").select("anchor", "same", F.array(F.lit(0), F.col("n")).alias("runs"))
     bytes_of = contexts.where("context is not null").select("anchor", "same", "context")
     large = stored(counts.groupBy("anchor").agg(F.sum(F.col("n") + LENGTH - 1).alias("size")).where(F.col("size") > group_limit).select("anchor"), "large")
@@ -294,9 +306,13 @@ def repeats(rows: DataFrame, group_limit: int = GROUP, depth: int = 0) -> DataFr
     found = bytes_of.repartition("anchor").sortWithinPartitions("anchor", "same").mapInArrow(_expand, "anchor long, same long, runs array<int>")
     found = stored(found.unionByName(copied), "repeats")
     free_shuffles(spark)
-    places = contexts.select("anchor", "same", "row", "sig", "at").join(found, ["anchor", "same"])
+    # Of a context with copies every start repeats, so a hot one needs no more than its length.
+    where = contexts.select("anchor", "same", "row", "sig", "at")
+    hot = F.broadcast(_hot(counts, "copies")[0].where("copies > 1").select("anchor", "same", F.array(F.lit(0), F.col("n")).alias("runs")))
+    cold = where.join(hot, ["anchor", "same"], "left_anti").join(found, ["anchor", "same"])
+    places = cold.unionByName(where.join(hot, ["anchor", "same"]))
     out = stored(places.groupBy("row", "sig").agg(F.collect_list(F.struct("at", "runs")).alias("places")), "places")
-    for done in (contexts, large, found, *([again] if again is not None else [])):
+    for done in (contexts, counts, large, found, *([again] if again is not None else [])):
         discard(done)
     free_shuffles(spark)
     return out
