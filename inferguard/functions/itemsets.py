@@ -67,3 +67,34 @@ def count_level(baskets: DataFrame, size: int, *keys: str, keep=None, reach=None
     if keep is not None:
         level = level.where(keep)
     return level.groupBy(*keys, "chosen").agg(F.sum("weight").alias("n"))
+
+
+def lookup(values: dict[int, int]) -> Column:
+    """array<int> whose element at id - 1 is the id's value, 0 where it has none; one folded literal at any length."""
+    top = max(values, default=0)
+    return F.split(F.lit(",".join(str(values.get(i, 0)) for i in range(1, top + 1)) or "0"), ",").cast("array<int>")
+
+
+def count_levels(baskets: DataFrame, low: int, high: int, *keys: str, heads: str | None = None, keep=None) -> DataFrame:
+    """(chosen, n) of every supported itemset of ``low`` to ``high`` items, from one pass and one exchange.
+
+    With ``heads``, an itemset must have one of that many leading items of its basket. It then comes first
+    in the itemset, so the others are never made. ``keep`` filters itemsets before they are counted.
+    """
+    held = [*keys, "weight"]
+    level = baskets.where(F.size("items") >= low).select(*held, F.array().cast("array<int>").alias("chosen"), F.col("items").alias("tail"), *([heads] if heads else []))
+    for k in range(high):
+        # 0 leaves an itemset as it is, and closes it; n adds the n-th of its open items.
+        first = F.lit(1 if k < low else 0)
+        last = F.col(heads) if heads and k == 0 else F.size("tail")
+        ways = F.when(last >= first, F.sequence(first, last)).otherwise(F.array().cast("array<int>"))
+        level = level.select(*held, "chosen", "tail", F.explode(ways).alias("at"))
+        level = level.select(
+            *held, F.when(F.col("at") == 0, F.col("chosen")).otherwise(F.concat("chosen", F.array(F.get("tail", F.col("at") - 1)))).alias("chosen"),
+            F.when(F.col("at") == 0, F.array().cast("array<int>")).otherwise(F.slice("tail", F.col("at") + 1, F.size("tail"))).alias("tail"),
+        )
+        if k + 1 < low:
+            level = level.where(F.size("tail") >= low - k - 1)
+    if keep is not None:
+        level = level.where(keep)
+    return level.groupBy(*keys, "chosen").agg(F.sum("weight").alias("n"))

@@ -3,11 +3,16 @@
 from __future__ import annotations
 
 from fractions import Fraction
+from math import comb
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.itemsets import count_level, exact, ids, touches
+from ..functions.itemsets import count_level, count_levels, exact, ids, touches
+
+
+#: Antecedent sizes are counted in one pass while that makes at most this many itemsets a basket on average.
+BAND = 64
 
 
 class LevelBudgetExceeded(RuntimeError):
@@ -48,23 +53,59 @@ def level_size(baskets: DataFrame, size: int) -> int:
     return int(baskets.where(F.size("items") >= size).agg(F.sum(ways)).first()[0] or 0)
 
 
-def sensitive_rules(baskets: DataFrame, sensitive, size: int, antecedent_domain: str = "all", new=None, keys: tuple[str, ...] = (), members: Column | None = None) -> DataFrame:
+def sensitive_rules(baskets: DataFrame, sensitive, size: int, antecedent_domain: str = "all", new=None, keys: tuple[str, ...] = ()) -> DataFrame:
     """Rules with ``size`` antecedent items and one sensitive consequent, support at least one.
 
-    ``new`` restricts to antecedents that touch those ids (or the array column ``members``).
+    ``new`` restricts to antecedents that touch those ids.
     """
     chosen, tail = F.col("chosen"), F.col("tail")
-    fresh = members if members is not None else ids(new) if new is not None else None
-    held = F.arrays_overlap(chosen, fresh) if fresh is not None else None
-    may = F.arrays_overlap(F.concat(chosen, tail), fresh) if fresh is not None else F.lit(True)
+    held = touches(chosen, new) if new is not None else None
+    may = touches(F.concat(chosen, tail), new) if new is not None else F.lit(True)
     domain = F.lit(True) if antecedent_domain == "all" else ~touches(chosen, sensitive)
     ants = count_level(baskets, size, *keys, keep=domain if held is None else domain & held, reach=may)
     unions = count_level(baskets, size + 1, *keys, keep=touches(chosen, sensitive) if held is None else touches(chosen, sensitive) & held, reach=touches(F.concat(chosen, tail), sensitive) & may)
-    bare = ("members",) if members is not None else ()
     rules = unions.select(*keys, F.col("chosen").alias("itemset"), F.col("n").alias("sup_both"), F.explode(F.array_intersect("chosen", ids(sensitive))).alias("consequent"))
     rules = rules.withColumn("antecedent", F.array_remove("itemset", F.col("consequent")))
     joined = rules.join(ants.select(*keys, F.col("chosen").alias("antecedent"), F.col("n").alias("sup_ant")), [*keys, "antecedent"])
-    return joined.select(*[k for k in keys if k not in bare], "itemset", "antecedent", "consequent", "sup_both", "sup_ant", (F.col("sup_both") / F.col("sup_ant")).alias("conf"))
+    return joined.select(*keys, "itemset", "antecedent", "consequent", "sup_both", "sup_ant", (F.col("sup_both") / F.col("sup_ant")).alias("conf"))
+
+
+def last_of_band(baskets: DataFrame, sensitive, level: int, max_size: int | None = None, budget: int | None = None, heads: str | None = None) -> int | None:
+    """The last antecedent size worth counting together with ``level``; None where no rule is left.
+
+    Counts of itemsets that no deletion touches stay as they are, so sizes counted together give the
+    same picks as one after another. Itemset rows are counted exactly, from the lengths of baskets.
+    """
+    lead = F.col(heads) if heads else F.size("items")
+    lengths = baskets.groupBy(F.size("items").alias("n"), lead.alias("h"), touches(F.col("items"), sensitive).alias("held")).agg(F.count("*").alias("rows")).collect()
+    deep = max((r["n"] for r in lengths if r["held"]), default=0) - 1
+    deep = deep if max_size is None else min(deep, max_size)
+    if level > deep:
+        return None
+
+    def made(k: int) -> int:
+        return sum(r["rows"] * (comb(r["n"], k) - comb(r["n"] - r["h"], k)) for r in lengths)
+
+    if budget is not None and made(level + 1) > budget:
+        raise LevelBudgetExceeded(f"level {level} would make {made(level + 1)} itemset rows")
+    last, total, limit = level, made(level) + made(level + 1), BAND * sum(r["rows"] for r in lengths)
+    while last < deep and total + (more := made(last + 2)) <= limit and (budget is None or more <= budget):
+        last, total = last + 1, total + more
+    return last
+
+
+def band_violators(baskets: DataFrame, sensitive, rho: Fraction, low: int, high: int, strict: bool = True, keys: tuple[str, ...] = (), heads: str | None = None) -> tuple[DataFrame, DataFrame]:
+    """(itemset, n_rules) of the unions of violating rules with ``low`` to ``high`` antecedent items.
+
+    Also gives the counts it reads twice, which are persisted: free them after use.
+    """
+    useful = (F.size("chosen") <= high) | touches(F.col("chosen"), sensitive)
+    counts = count_levels(baskets, low, high + 1, *keys, heads=heads, keep=useful).persist()
+    unions = counts.where((F.size("chosen") > low) & touches(F.col("chosen"), sensitive))
+    rules = unions.select(*keys, F.col("chosen").alias("itemset"), F.col("n").alias("sup_both"), F.explode(F.array_intersect("chosen", ids(sensitive))).alias("consequent"))
+    rules = rules.withColumn("antecedent", F.array_remove("itemset", F.col("consequent")))
+    joined = rules.join(counts.select(*keys, F.col("chosen").alias("antecedent"), F.col("n").alias("sup_ant")), [*keys, "antecedent"])
+    return joined.where(breaks(rho, strict)).groupBy(*keys, "itemset").agg(F.count("*").alias("n_rules")), counts
 
 
 def breaks(rho: Fraction, strict: bool = True) -> Column:

@@ -1,8 +1,8 @@
 """Top-down specialization of a hierarchy combined with selective suppression.
 
-Each round evaluates every split of the current cut in one Spark job per antecedent size, all
-candidates side by side under a key; only baskets under a candidate and only rules whose
-antecedent has one of its children are looked at, since nothing else changes.
+A round evaluates the splits that its bound leaves open side by side, in one scan of the baskets under a
+key; only baskets under a candidate and only rules whose antecedent has one of its children are looked
+at, since nothing else changes.
 """
 
 from __future__ import annotations
@@ -13,11 +13,11 @@ from fractions import Fraction
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.itemsets import exact, ids, touches
+from ..functions.itemsets import exact, ids, lookup, touches
 from ..sources.baskets import Dataset, fold
 from .hierarchy import Cut, Hierarchy
-from .rules import LevelBudgetExceeded, breaks, level_size, sensitive_rules
-from .suppress import Mapping, Picker, apply_mapping, greedy_victims
+from .rules import band_violators, last_of_band
+from .suppress import Mapping, Picker, apply_mapping, greedy_victims, level_picks
 
 
 @dataclass(frozen=True)
@@ -32,62 +32,74 @@ class Evaluation:
         return self.gain - self.loss
 
 
-def _literal_map(by: dict[int, list[int]], key: str):
-    """array<int> by candidate, as a CASE over the few candidates of a round."""
-    out = F.array().cast("array<int>")
-    for k, v in by.items():
-        out = F.when(F.col(key) == k, ids(v)).otherwise(out)
-    return out
+def candidate_views(baskets: DataFrame, sensitive: set[int], tree: Hierarchy, cut: Cut, candidates: list[int]) -> DataFrame:
+    """(cand, heads, items, weight): the folded baskets under each candidate as its split would publish them.
 
-
-def evaluate_splits(baskets: DataFrame, sensitive: set[int], tree: Hierarchy, cut: Cut, candidates: list[int], support: dict[int, int], rho: Fraction, max_size: int | None = None, budget: int | None = None, allow_suppression: bool = True) -> list[Evaluation]:
+    The candidate's children lead, ``heads`` of them. One scan serves all candidates: baskets are folded
+    with every candidate split, and each view puts the other candidates' children back together.
+    """
+    above = {c: x for x in candidates for c in tree.children[x]}
+    target = cut.published() | {s: s for s in sensitive} | {leaf: c for c in above for leaf in tree.leaves[c]}
+    parent = lambda n: F.coalesce(F.get(lookup(above), n - 1), F.lit(0))
+    fine = fold(apply_mapping(baskets, target))
+    rows = fine.select("items", "weight", F.explode(F.array_remove(F.array_distinct(F.transform("items", parent)), 0)).alias("cand"))
+    own = F.filter("items", lambda n: parent(n) == F.col("cand"))
+    rest = F.transform(F.filter("items", lambda n: parent(n) != F.col("cand")), lambda n: F.when(parent(n) > 0, parent(n)).otherwise(n))
+    views = rows.select("cand", "weight", F.size(own).alias("heads"), F.concat(own, F.array_sort(F.array_distinct(rest))).alias("items"))
+    return fold(views, "cand", "heads")
+
+
+def evaluate_splits(baskets: DataFrame, sensitive: set[int], tree: Hierarchy, cut: Cut, candidates: list[int], support: dict[int, int], rho: Fraction, max_size: int | None = None, budget: int | None = None) -> list[Evaluation]:
     """Net gain of each split: raw gain less what must then be deleted (selected, not applied).
 
     ``baskets`` are original folded baskets; ``sensitive`` the surviving sensitive items.
     """
-    views = None
-    for x in candidates:
-        after = cut.split(x)
-        target = {i: n for i, n in after.published().items()} | {s: s for s in sensitive}
-        view = apply_mapping(baskets.where(touches(F.col("items"), tree.leaves[x])), target).withColumn("cand", F.lit(x))
-        views = view if views is None else views.unionByName(view)
     price = {s: Fraction(support[s]) for s in sensitive}
-    for x in candidates:
-        for n in (cut.nodes - {x}) | set(tree.children[x]):
-            if n not in cut.suppressed:
-                price[n] = tree.residual(n, support)
+    for n in cut.nodes | {c for x in candidates for c in tree.children[x]}:
+        if n not in cut.suppressed:
+            price[n] = tree.residual(n, support)
     picker = Picker(price, frozenset(sensitive))
-    rows = fold(views, "cand").persist()
     chosen: dict[int, list[int]] = {x: [] for x in candidates}
-    children = _literal_map({x: list(tree.children[x]) for x in candidates}, "cand")
+    views = candidate_views(baskets, sensitive, tree, cut, candidates).persist()
     level = 1
     while True:
-        now = rows.withColumn("items", F.array_except("items", _literal_map({x: v for x, v in chosen.items() if v}, "cand"))) if any(chosen.values()) else rows
-        deep = now.where(touches(F.col("items"), sensitive) & F.arrays_overlap("items", children)).agg(F.max(F.size("items"))).first()[0] or 0
-        if deep <= level or (max_size is not None and level > max_size):
+        now = views
+        for x, gone in chosen.items():
+            if gone:
+                left = F.array_except("items", ids(gone))
+                now = now.withColumn("heads", F.when(F.col("cand") == x, F.size(F.array_intersect(left, ids(tree.children[x])))).otherwise(F.col("heads"))).withColumn("items", F.when(F.col("cand") == x, left).otherwise(F.col("items")))
+        now = now.where("heads > 0")
+        last = last_of_band(now, sensitive, level, max_size, budget, heads="heads")
+        if last is None:
             break
-        if budget is not None and (n := level_size(now, level + 1)) > budget:
-            raise LevelBudgetExceeded(f"level {level} would make {n} itemset rows")
-        held = now.withColumn("members", children)
-        rules = sensitive_rules(held, sensitive, level, keys=("cand", "members"), members=F.col("members"))
-        found = rules.where(breaks(rho)).groupBy("cand", "itemset").agg(F.count("*").alias("n_rules")).collect()
-        by: dict[int, list] = {}
-        for r in found:
-            by.setdefault(r["cand"], []).append((tuple(r["itemset"]), r["n_rules"]))
-        for x, v in by.items():
-            chosen[x] += picker.picks(sorted(v))
-        level += 1
-    rows.unpersist()
-    out = [Evaluation(x, tree.split_gain(x, support), sum((price[v] for v in chosen[x]), Fraction(0)), tuple(chosen[x])) for x in candidates]
-    return out if allow_suppression else [e for e in out if not e.victims]
-
-
-def topdown_specialize(data: Dataset, tree: Hierarchy, rho=0.5, *, max_size: int | None = None, allow_suppression: bool = True, budget: int | None = None, after_commit=None) -> Mapping:
+        found, counts = band_violators(now, sensitive, rho, level, last, keys=("cand",), heads="heads")
+        found = found.persist()
+        for x in [r["cand"] for r in found.select("cand").distinct().collect()]:
+            chosen[x] += [i for _, i in level_picks(found.where(F.col("cand") == x).drop("cand"), picker, level, last)]
+        found.unpersist()
+        counts.unpersist()
+        level = last + 1
+    views.unpersist()
+    return [Evaluation(x, tree.split_gain(x, support), sum((price[v] for v in chosen[x]), Fraction(0)), tuple(chosen[x])) for x in candidates]
+
+
+def met_by(baskets: DataFrame, tree: Hierarchy, nodes: list[int], changed: set[int]) -> set[int]:
+    """The nodes with a leaf in some basket that has a changed item: only their splits must be evaluated again."""
+    node = lookup({leaf: n for n in nodes for leaf in tree.leaves[n]})
+    hit = baskets.where(touches(F.col("items"), changed)).select(F.explode(F.array_distinct(F.transform("items", lambda i: F.get(node, i - 1)))).alias("node"))
+    return {r["node"] for r in hit.distinct().collect()}
+
+
+def topdown_specialize(data: Dataset, tree: Hierarchy, rho=0.5, *, max_size: int | None = None, allow_suppression: bool = True, budget: int | None = None, after_commit=None, prune_bound: bool = True, reuse: bool = True, batch: int = 8) -> Mapping:
     """Start with everything at the hidden root and take the split of best net gain while it is positive.
 
     Before that, rules among sensitive items alone are cleared. Without ``allow_suppression`` a
     split is admissible only if it needs no deletion; the initial clearing is kept, as nothing
     in the tree can replace it. ``after_commit(cut, suppressed)`` is called after every step.
+
+    The raw gain bounds the net gain: with ``prune_bound``, splits are evaluated in falling raw gain,
+    ``batch`` side by side, until no other can be best. With ``reuse``, an evaluation stays in use while no basket
+    has both a leaf of its node and an item of what was committed since. Both are exact.
     """
     c = data.catalog()
     tree.check_public(c.sensitive)
@@ -97,15 +109,29 @@ def topdown_specialize(data: Dataset, tree: Hierarchy, rho=0.5, *, max_size: int
     alone = fold(baskets.withColumn("items", F.array_intersect("items", ids(c.sensitive))))
     gone = {i for _, i in greedy_victims(alone, c.sensitive, rho, picker, max_size=max_size, budget=budget)}
     cut, trace = Cut.initial(tree), [(0, "", Fraction(0), Fraction(0), Fraction(0), sorted(gone))]
+    known: dict[int, Evaluation] = {}
+    rank = lambda e: (e.net, e.gain, -e.node)
     while True:
-        # The raw gain bounds the net gain, so splits without any need no look.
-        candidates = [n for n in cut.candidates() if tree.split_gain(n, c.support) > 0]
-        if not candidates:
-            break
-        found = evaluate_splits(baskets, set(c.sensitive) - gone, tree, cut, candidates, c.support, rho, max_size, budget, allow_suppression)
-        best = max(found, key=lambda e: (e.net, e.gain, -e.node), default=None)
+        gain = {n: tree.split_gain(n, c.support) for n in cut.candidates()}
+        open_splits = sorted((n for n, g in gain.items() if g > 0 and n not in known), key=lambda n: (-gain[n], n))
+        while True:
+            fit = [e for e in known.values() if allow_suppression or not e.victims]
+            best = max(fit, key=rank, default=None)
+            if prune_bound and best is not None:
+                open_splits = [n for n in open_splits if gain[n] >= best.net]
+            now, open_splits = (open_splits[:batch], open_splits[batch:]) if prune_bound else (open_splits, [])
+            if not now:
+                break
+            known |= {e.node: e for e in evaluate_splits(baskets, set(c.sensitive) - gone, tree, cut, now, c.support, rho, max_size, budget)}
         if best is None or best.net <= 0:
             break
+        del known[best.node]
+        if known and reuse:
+            changed = frozenset().union(tree.leaves[best.node], *(tree.leaves.get(v, frozenset([v])) for v in best.victims))
+            stale = met_by(baskets, tree, sorted(known), changed)
+            known = {n: e for n, e in known.items() if n not in stale and n not in best.victims}
+        else:
+            known = {}
         cut = cut.split(best.node)
         gone |= {v for v in best.victims if v in c.sensitive}
         cut.suppressed |= {v for v in best.victims if v not in c.sensitive}

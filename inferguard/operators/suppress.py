@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions.itemsets import exact, ids, without
 from ..sources.baskets import Catalog, Dataset, fold
-from .rules import LevelBudgetExceeded, breaks, is_safe, level_size, longest, sensitive_rules
+from .rules import band_violators, breaks, is_safe, last_of_band, sensitive_rules
 
 #: Violating itemsets up to this many are picked over on the driver, beyond it by Spark jobs.
 COLLECT_LIMIT = 200_000
@@ -120,6 +120,21 @@ def _distributed_picks(found: DataFrame, picker: Picker, refresh: bool) -> list[
         out.append(item)
 
 
+def level_picks(found: DataFrame, picker: Picker, low: int, high: int, refresh: bool = True) -> list[tuple[int, int]]:
+    """(level, item) picks over violators of several sizes: each size meets what earlier picks left of it."""
+    out: list[tuple[int, int]] = []
+    some = found.limit(COLLECT_LIMIT + 1).collect()
+    for level in range(low, high + 1):
+        gone = {i for _, i in out}
+        if len(some) <= COLLECT_LIMIT:
+            left = [(tuple(r["itemset"]), r["n_rules"]) for r in some if len(r["itemset"]) == level + 1 and gone.isdisjoint(r["itemset"])]
+            picks = picker.picks(left, refresh)
+        else:
+            picks = _distributed_picks(found.where((F.size("itemset") == level + 1) & ~F.arrays_overlap("itemset", ids(gone))), picker, refresh)
+        out += [(level, i) for i in picks]
+    return out
+
+
 def greedy_victims(baskets: DataFrame, sensitive, rho: Fraction, picker: Picker, refresh: bool = True, strict: bool = True, max_size: int | None = None, budget: int | None = None, include_empty: bool = False) -> list[tuple[int, int]]:
     """(level, item) picks. Cleaned levels stay clean: deleting an item changes no other confidence."""
     out: list[tuple[int, int]] = []
@@ -133,19 +148,18 @@ def greedy_victims(baskets: DataFrame, sensitive, rho: Fraction, picker: Picker,
     while True:
         gone = [i for _, i in out]
         alive -= set(gone)
-        now = fold(baskets.withColumn("items", without(F.col("items"), gone)))
-        if not alive or (max_size is not None and level > max_size) or longest(now, alive) <= level:
+        if not alive:
             return out
-        if budget is not None and (rows := level_size(now, level + 1)) > budget:
-            raise LevelBudgetExceeded(f"level {level} would make {rows} itemset rows")
-        found = violators_at(now, alive, rho, level, strict)
-        some = found.limit(COLLECT_LIMIT + 1).collect()
-        if len(some) <= COLLECT_LIMIT:
-            victims = picker.picks(sorted((tuple(r["itemset"]), r["n_rules"]) for r in some), refresh)
-        else:
-            victims = _distributed_picks(found, picker, refresh)
-        out += [(level, i) for i in victims]
-        level += 1
+        now = fold(baskets.withColumn("items", without(F.col("items"), gone))).persist()
+        last = last_of_band(now, alive, level, max_size, budget)
+        if last is not None:
+            found, counts = band_violators(now, alive, rho, level, last, strict)
+            out += level_picks(found, picker, level, last, refresh)
+            counts.unpersist()
+        now.unpersist()
+        if last is None:
+            return out
+        level = last + 1
 
 
 def greedy_suppress(data: Dataset, rho=0.5, *, refresh: bool = True, strict: bool = True, max_size: int | None = None, victims: str = "any", budget: int | None = None, include_empty: bool = False) -> Mapping:
