@@ -70,8 +70,8 @@ def sensitive_rules(baskets: DataFrame, sensitive, size: int, antecedent_domain:
     return joined.select(*keys, "itemset", "antecedent", "consequent", "sup_both", "sup_ant", (F.col("sup_both") / F.col("sup_ant")).alias("conf"))
 
 
-def last_of_band(baskets: DataFrame, sensitive, level: int, max_size: int | None = None, budget: int | None = None, heads: str | None = None) -> int | None:
-    """The last antecedent size worth counting together with ``level``; None where no rule is left.
+def last_of_band(baskets: DataFrame, sensitive, level: int, max_size: int | None = None, budget: int | None = None, heads: str | None = None) -> tuple[int | None, int]:
+    """The last antecedent size worth counting together with ``level`` (None where no rule is left), and the last of all.
 
     Counts of itemsets that no deletion touches stay as they are, so sizes counted together give the
     same picks as one after another. Itemset rows are counted exactly, from the lengths of baskets.
@@ -81,7 +81,7 @@ def last_of_band(baskets: DataFrame, sensitive, level: int, max_size: int | None
     deep = max((r["n"] for r in lengths if r["held"]), default=0) - 1
     deep = deep if max_size is None else min(deep, max_size)
     if level > deep:
-        return None
+        return None, deep
 
     def made(k: int) -> int:
         return sum(r["rows"] * (comb(r["n"], k) - comb(r["n"] - r["h"], k)) for r in lengths)
@@ -91,7 +91,7 @@ def last_of_band(baskets: DataFrame, sensitive, level: int, max_size: int | None
     last, total, limit = level, made(level) + made(level + 1), BAND * sum(r["rows"] for r in lengths)
     while last < deep and total + (more := made(last + 2)) <= limit and (budget is None or more <= budget):
         last, total = last + 1, total + more
-    return last
+    return last, deep
 
 
 def band_violators(baskets: DataFrame, sensitive, rho: Fraction, low: int, high: int, strict: bool = True, keys: tuple[str, ...] = (), heads: str | None = None) -> tuple[DataFrame, DataFrame]:

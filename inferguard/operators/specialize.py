@@ -17,7 +17,7 @@ from ..functions.itemsets import exact, ids, lookup, touches
 from ..sources.baskets import Dataset, fold
 from .hierarchy import Cut, Hierarchy
 from .rules import band_violators, last_of_band
-from .suppress import Mapping, Picker, apply_mapping, greedy_victims, level_picks
+from .suppress import Mapping, Picker, apply_mapping, few, greedy_victims, level_picks
 
 
 @dataclass(frozen=True)
@@ -69,15 +69,17 @@ def evaluate_splits(baskets: DataFrame, sensitive: set[int], tree: Hierarchy, cu
                 left = F.array_except("items", ids(gone))
                 now = now.withColumn("heads", F.when(F.col("cand") == x, F.size(F.array_intersect(left, ids(tree.children[x])))).otherwise(F.col("heads"))).withColumn("items", F.when(F.col("cand") == x, left).otherwise(F.col("items")))
         now = now.where("heads > 0")
-        last = last_of_band(now, sensitive, level, max_size, budget, heads="heads")
+        last, deep = last_of_band(now, sensitive, level, max_size, budget, heads="heads")
         if last is None:
             break
         found, counts = band_violators(now, sensitive, rho, level, last, keys=("cand",), heads="heads")
-        found = found.persist()
-        for x in [r["cand"] for r in found.select("cand").distinct().collect()]:
-            chosen[x] += [i for _, i in level_picks(found.where(F.col("cand") == x).drop("cand"), picker, level, last)]
-        found.unpersist()
+        some = few(found)
+        for x in candidates:
+            mine = None if some is None else [r for r in some if r["cand"] == x]
+            chosen[x] += [i for _, i in level_picks(found.where(F.col("cand") == x).drop("cand"), picker, level, last, True, mine)]
         counts.unpersist()
+        if last == deep:
+            break
         level = last + 1
     views.unpersist()
     return [Evaluation(x, tree.split_gain(x, support), sum((price[v] for v in chosen[x]), Fraction(0)), tuple(chosen[x])) for x in candidates]

@@ -120,13 +120,21 @@ def _distributed_picks(found: DataFrame, picker: Picker, refresh: bool) -> list[
         out.append(item)
 
 
-def level_picks(found: DataFrame, picker: Picker, low: int, high: int, refresh: bool = True) -> list[tuple[int, int]]:
-    """(level, item) picks over violators of several sizes: each size meets what earlier picks left of it."""
-    out: list[tuple[int, int]] = []
+def few(found: DataFrame) -> list | None:
+    """All rows, if they are at most COLLECT_LIMIT."""
     some = found.limit(COLLECT_LIMIT + 1).collect()
+    return some if len(some) <= COLLECT_LIMIT else None
+
+
+def level_picks(found: DataFrame, picker: Picker, low: int, high: int, refresh: bool, some: list | None) -> list[tuple[int, int]]:
+    """(level, item) picks over violators of several sizes: each size meets what earlier picks left of it.
+
+    ``some`` are all of ``found`` where they are few; otherwise they stay in Spark.
+    """
+    out: list[tuple[int, int]] = []
     for level in range(low, high + 1):
         gone = {i for _, i in out}
-        if len(some) <= COLLECT_LIMIT:
+        if some is not None:
             left = [(tuple(r["itemset"]), r["n_rules"]) for r in some if len(r["itemset"]) == level + 1 and gone.isdisjoint(r["itemset"])]
             picks = picker.picks(left, refresh)
         else:
@@ -151,13 +159,13 @@ def greedy_victims(baskets: DataFrame, sensitive, rho: Fraction, picker: Picker,
         if not alive:
             return out
         now = fold(baskets.withColumn("items", without(F.col("items"), gone))).persist()
-        last = last_of_band(now, alive, level, max_size, budget)
+        last, deep = last_of_band(now, alive, level, max_size, budget)
         if last is not None:
             found, counts = band_violators(now, alive, rho, level, last, strict)
-            out += level_picks(found, picker, level, last, refresh)
+            out += level_picks(found, picker, level, last, refresh, few(found))
             counts.unpersist()
         now.unpersist()
-        if last is None:
+        if last is None or last == deep:
             return out
         level = last + 1
 

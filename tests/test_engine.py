@@ -2,11 +2,12 @@
 
 from collections import Counter
 from fractions import Fraction
+from itertools import combinations
 
 import pytest
 from pyspark.sql import functions as F
 
-from inferguard.functions.itemsets import count_level, exact
+from inferguard.functions.itemsets import count_level, count_levels, exact
 from inferguard.operators import inject, loss, publish, rules, specialize, suppress
 from inferguard.operators.hierarchy import Hierarchy
 from inferguard.plans import bruteforce as bf
@@ -63,6 +64,42 @@ def test_distributed_picks_agree(spark, monkeypatch):
     assert suppress.greedy_suppress(data, 0.5).suppressed == want
 
 
+def test_levels_together_match_levels_apart(spark, monkeypatch):
+    data = src.literal(spark, random_world(4), "i01 i04 i06")
+    baskets = data.folded()
+    together = {tuple(r["chosen"]): r["n"] for r in count_levels(baskets, 2, 4).collect()}
+    apart = {tuple(r["chosen"]): r["n"] for k in (2, 3, 4) for r in count_level(baskets, k).collect()}
+    assert together == apart
+    headed = baskets.withColumn("lead", F.least(F.size("items"), F.lit(1)))
+    brute = Counter()
+    for r in baskets.collect():
+        for k in (1, 2):
+            for rest in combinations(r["items"][1:], k - 1):
+                brute[(r["items"][0], *rest)] += r["weight"]
+    assert {tuple(r["chosen"]): r["n"] for r in count_levels(headed, 1, 2, heads="lead").collect()} == brute
+    want = suppress.greedy_suppress(data, 0.5)
+    monkeypatch.setattr(rules, "BAND", 0)
+    assert suppress.greedy_suppress(data, 0.5).trace == want.trace
+
+
+def test_bound_and_reuse_change_nothing(spark, monkeypatch):
+    # Two halves that share no basket: what is committed in one leaves evaluations of the other in use.
+    rows = {b: t if b < 20 else t.replace("i", "j") for b, t in random_world(5).items()}
+    data = src.literal(spark, rows, "i01 j04")
+    tree = tree_of(data, 2)
+    want = specialize.topdown_specialize(data, tree, 0.5, prune_bound=False, reuse=False)
+    calls, plain = [], specialize.evaluate_splits
+    monkeypatch.setattr(specialize, "evaluate_splits", lambda *a, **k: calls.append(a[4]) or plain(*a, **k))
+    assert specialize.topdown_specialize(data, tree, 0.5, batch=1).trace == want.trace
+    fewer = sum(map(len, calls))
+    calls.clear()
+    assert specialize.topdown_specialize(data, tree, 0.5, prune_bound=False, reuse=False).trace == want.trace
+    assert fewer < sum(map(len, calls))
+    monkeypatch.setattr(rules, "BAND", 0)
+    monkeypatch.setattr(suppress, "COLLECT_LIMIT", 1)
+    assert specialize.topdown_specialize(data, tree, 0.5).trace == want.trace
+
+
 def test_more_consequents_never_exceed_one():
     baskets = Counter({frozenset(b.split()): 1 for b in src.TABLE_1.values()})
     one, two, three = (bf.levels(baskets, k) for k in (1, 2, 3))
