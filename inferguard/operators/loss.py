@@ -5,6 +5,7 @@ from __future__ import annotations
 from fractions import Fraction
 
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .hierarchy import Hierarchy
@@ -40,6 +41,26 @@ def payoff(violators: DataFrame, items: DataFrame) -> DataFrame:
     return items.join(hits, "item_id", "left").select("item_id", "item", F.coalesce("n_rules", F.lit(0)).alias("n_rules"), "support", (F.coalesce("n_rules", F.lit(0)) / F.col("support")).alias("payoff"))
 
 
+def payoff_node(violators: DataFrame, residuals: DataFrame) -> DataFrame:
+    """(node, n_rules, residual, payoff) from violators over published nodes and (node, residual).
+
+    What a node's suppression still loses is its mass times one less its loss; nodes without any
+    residual (the root) have no payoff.
+    """
+    hits = violators.select(F.explode("itemset").alias("node"), "n_rules").groupBy("node").agg(F.sum("n_rules").alias("n_rules"))
+    rows = residuals.join(hits, "node", "left").withColumn("n_rules", F.coalesce("n_rules", F.lit(0)))
+    return rows.withColumn("payoff", F.when(F.col("residual") > 0, F.col("n_rules") / F.col("residual")))
+
+
+def capacity(baskets: DataFrame) -> DataFrame:
+    """(n_items, n_baskets, share, subsets): baskets of each length, the share with at most that many items,
+    and the itemsets that a full check of the guarantee makes of them all."""
+    n = baskets.groupBy(F.size("items").alias("n_items")).agg(F.sum("weight").alias("n_baskets"))
+    upto = W.orderBy("n_items").rowsBetween(W.unboundedPreceding, 0)  # a row for each length, not for each basket
+    total = F.sum("n_baskets").over(W.partitionBy())
+    return n.select("n_items", "n_baskets", (F.sum("n_baskets").over(upto) / total).alias("share"), F.sum(F.col("n_baskets") * (F.pow(F.lit(2.0), "n_items") - 1)).over(upto).alias("subsets"))
+
+
 def suppressed_share(mapping: DataFrame) -> DataFrame:
     kind = F.when(F.col("is_sensitive"), "sensitive").otherwise("public")
     return mapping.groupBy(kind.alias("kind")).agg((F.count_if(F.col("reason") == "suppressed") / F.count("*")).alias("share"))

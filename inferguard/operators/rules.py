@@ -44,6 +44,21 @@ def intersect_covers(cover: DataFrame, itemsets: DataFrame) -> DataFrame:
     return itemsets.join(found, "itemset", "left").select("itemset", F.coalesce("tx_support", F.lit(0)).cast("long").alias("tx_support"))
 
 
+def cover_levels(baskets: DataFrame, size: int, buckets: int = 64) -> DataFrame:
+    """(chosen, n) of itemsets of ``size`` items by meeting covers level by level; needs basket_id, weight 1.
+
+    A cover is the sorted baskets of an itemset within a bucket. An itemset of a level meets those of
+    the same beginning and a later last item, so a level is one join and no basket is read again.
+    """
+    rows = baskets.select(F.explode("items").alias("last"), F.pmod(F.hash("basket_id"), F.lit(buckets)).alias("bucket"), "basket_id")
+    level = rows.groupBy("last", "bucket").agg(F.sort_array(F.collect_set("basket_id")).alias("cover")).withColumn("head", F.array().cast("array<int>"))
+    for _ in range(size - 1):
+        later = level.select("head", "bucket", F.col("last").alias("later"), F.col("cover").alias("other"))
+        met = level.join(later, ["head", "bucket"]).where("last < later")
+        level = met.select(F.concat("head", F.array("last")).alias("head"), "bucket", F.col("later").alias("last"), F.array_intersect("cover", "other").alias("cover")).where(F.size("cover") > 0)
+    return level.groupBy(F.concat("head", F.array("last")).alias("chosen")).agg(F.sum(F.size("cover")).alias("n"))
+
+
 def level_size(baskets: DataFrame, size: int) -> int:
     """Rows that expansion to ``size`` items makes, counted exactly before it runs."""
     n = F.size("items").cast("double")

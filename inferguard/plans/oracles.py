@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import os
+from collections import Counter
 from fractions import Fraction
 from functools import lru_cache
 
+from ..sources import baskets as src
 from . import bruteforce as bf
 
 #: Tables that the brute-force oracles read: those of the correctness run.
@@ -118,10 +120,32 @@ def brute() -> dict[str, str]:
         "w_share": values(POINT, [r for s in (0.2, 0.6) for r in point(world(share=s), str(s), half)]),
         "w_dataset_e3": values(POINT, point(world("p_name"), "E3", half)),
         **grid_points(w, half),
+        **parts(),
         **injection(),
     }
 
 
+def parts() -> dict[str, str]:
+    """Parts of the methods by plain loops over baskets of every length."""
+    w, half, r3 = world(max_len=ANY), Fraction(1, 2), Fraction(3, 10)
+    tree_name = lambda n: f"L1.{w.public.index(min(w.under[n])) // 4}"
+    index = bf.rules_by_member(Counter(w.baskets), w.secret, r3, (1, 2, 3))
+    live, cut = bf.below_root(w, half)
+    hits = bf.rules_by_member(bf.seen_through(w, live, cut), live, r3, (1, 2))
+    left = {n: float(w.mass(n) * (1 - w.loss(n))) for n in cut}
+    picks = bf.clear(Counter(w.baskets), w.secret, r3, w.sup, w.rank)
+    worked = [frozenset(b.split()) for b in src.TABLE_1.values()]
+    depth = {k: bf.levels(Counter(worked), k) for k in range(1, 6)}
+    return {
+        "s_select_only": values({"place": "INTEGER", "item": "VARCHAR", "residual": "BIGINT"}, [(k, i, w.sup[i]) for k, i in enumerate(picks, 1)]),
+        "s_violator_index": values({"item": "VARCHAR", "n_rules": "BIGINT", "support": "BIGINT"}, [(i, n, w.sup[i]) for i, n in index.items()]),
+        "t_candidates_round1": values({"name": "VARCHAR", "gain": "DOUBLE", "loss": "DOUBLE", "net": "DOUBLE", "n_victims": "INTEGER"}, [(tree_name(x), round(float(g), 6), round(float(c), 6), round(float(g - c), 6), v) for x, g, c, v in bf.split_looks(w, half)]),
+        "l_payoff_node": values({"name": "VARCHAR", "n_rules": "BIGINT", "residual": "DOUBLE", "payoff": "DOUBLE"}, [(tree_name(n), hits[n], round(left[n], 6), round(hits[n] / left[n], 6)) for n in cut]),
+        "x_table1_trie": values({"depth": "INTEGER", "n_nodes": "BIGINT", "support": "BIGINT"}, [(k, len(c), sum(c.values())) for k, c in depth.items()]),
+        "x_table1_covers": values({"itemset": "VARCHAR", "tx_support": "BIGINT"}, [("|".join(sorted(s)), n) for s, n in depth[2].items()]),
+    }
+
+
 def grid_points(w: bf.World, half: Fraction) -> dict[str, str]:
     """One oracle for each grid point whose brute force is quick."""
     out = {"w_dataset_e1": values(POINT, point(w, "E1", half))}
@@ -169,6 +193,10 @@ def oracle_sql() -> dict[str, str]:
         "m_item_support": f"{base()} SELECT i AS item, sup AS support FROM it",
         "m_support_k2": k2,
         "m_cover_intersection": k2,
+        "m_cover_levels": f"{base(max_len=ANY)}, un AS {level(3)} SELECT s1 || '|' || s2 || '|' || s3 AS itemset, CAST(n AS BIGINT) AS tx_support FROM un",
+        "l_capacity": "WITH p AS (SELECT o_custkey, count(DISTINCT p_brand) AS n FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey GROUP BY o_custkey), c AS (SELECT n, count(*) AS k FROM p GROUP BY n) SELECT CAST(n AS INTEGER) AS n_items, k AS n_baskets, round(CAST(sum(k) OVER (ORDER BY n) AS DOUBLE) / sum(k) OVER (), 6) AS share, sum(k * (power(2.0, n) - 1)) OVER (ORDER BY n) AS subsets FROM c",
+        "st_release": "WITH p AS (SELECT user_id, CAST(ts AS DATE) AS d, count(DISTINCT event_type) AS n FROM events WHERE event_type <> 'error' GROUP BY 1, 2) SELECT CAST(n AS INTEGER) AS n_items, count(*) AS n FROM p GROUP BY 1",
+        "st_drift": "WITH t AS (SELECT event_type, row_number() OVER (ORDER BY event_type) - 1 AS k FROM (SELECT DISTINCT event_type FROM events WHERE event_type <> 'error')), p AS (SELECT user_id, CAST(ts AS DATE) AS d, bit_or(CASE WHEN t.k IS NULL THEN 0 ELSE CAST(power(2, t.k) AS BIGINT) END) AS m, bool_or(e.event_type = 'error') AS bad FROM events e LEFT JOIN t ON t.event_type = e.event_type GROUP BY 1, 2), a AS (SELECT unnest(range(1, (SELECT CAST(power(2, count(*)) AS BIGINT) FROM t))) AS a), s AS (SELECT a, count(*) AS n, count(*) FILTER (WHERE bad) AS k FROM a JOIN p ON (p.m & a.a) = a.a GROUP BY a) SELECT count(*) AS n_rules FROM s WHERE k > 0 AND 10 * k >= 4 * n",
         "m_support_k3": f"{base()}, un AS {level(3)} SELECT s1 || '|' || s2 || '|' || s3 AS itemset, CAST(n AS BIGINT) AS tx_support FROM un",
         **{f"m_sar_k{k}": sars(k) for k in (1, 2, 3, 4)},
         **{f"m_violations_k{k}": sars(k, "2 * sup_both >= sup_ant") for k in (1, 2, 3, 4)},

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions.itemsets import count_level, ids, u01
+from ..functions.itemsets import count_level, count_levels, ids, u01
 from ..operators import inject, loss, mining, rules, specialize, suppress
 from ..operators.hierarchy import Cut, Hierarchy
 from ..sources import baskets as src
@@ -371,6 +371,70 @@ def u_preserved(spark, sf_dir):
     return mining.preserved(data.folded(), src.fold(suppress.hide_all_sensitive(data).apply(data.baskets)), 200, 0.1)
 
 
+# Parts of the methods by themselves, over baskets of every length
+
+
+@query
+def m_cover_levels(spark, sf_dir):
+    data = e1(spark, sf_dir, max_len=None)
+    found, _ = names_of(data.items, "chosen")
+    return rules.cover_levels(data.baskets, 3).select(found.alias("itemset"), F.col("n").alias("tx_support"))
+
+
+@query
+def l_capacity(spark, sf_dir):
+    """Long baskets: what a customer ever bought."""
+    return loss.capacity(e1(spark, sf_dir, encoding="E5", max_len=None).baskets).select("n_items", "n_baskets", F.round("share", 6).alias("share"), "subsets")
+
+
+@query
+def s_select_only(spark, sf_dir):
+    """Items that suppression would pick, in order, with nothing deleted."""
+    data = e1(spark, sf_dir, max_len=None)
+    c, rho = data.catalog(), Fraction(3, 10)
+    picker = suppress.Picker({i: Fraction(n) for i, n in c.support.items()}, c.sensitive)
+    picks = suppress.greedy_victims(data.folded(), c.sensitive, rho, picker)
+    return spark.createDataFrame([(k, c.names[i], c.support[i]) for k, (_, i) in enumerate(picks, 1)], "place int, item string, residual long")
+
+
+@query
+def s_violator_index(spark, sf_dir):
+    """Each item's violating rules of at most three antecedent items at rho 0.3, and its transactions."""
+    data = e1(spark, sf_dir, max_len=None)
+    found, _ = rules.band_violators(data.folded(), data.catalog().sensitive, Fraction(3, 10), 1, 3)
+    return loss.payoff(found, data.items).where("n_rules > 0").select("item", "n_rules", "support")
+
+
+def _first_cut(spark, sf_dir):
+    """Baskets of every length, the sensitive items left after rules among them are cleared, and the cut below the root."""
+    data = e1(spark, sf_dir, max_len=None)
+    c, t = data.catalog(), tree_of(data)
+    picker = suppress.Picker({i: Fraction(n) for i, n in c.support.items()}, c.sensitive)
+    alone = src.fold(data.folded().withColumn("items", F.array_intersect("items", ids(c.sensitive))))
+    live = set(c.sensitive) - {i for _, i in suppress.greedy_victims(alone, c.sensitive, Fraction(1, 2), picker)}
+    return data, t, live, Cut.initial(t).split(t.root)
+
+
+@query
+def t_candidates_round1(spark, sf_dir):
+    """Every split of the cut below the root: gain, loss of what must go, and their difference."""
+    data, t, live, cut = _first_cut(spark, sf_dir)
+    found = specialize.evaluate_splits(data.folded(), live, t, cut, cut.candidates(), data.catalog().support, Fraction(1, 2))
+    rows = [(t.names[e.node], round(float(e.gain), 6), round(float(e.loss), 6), round(float(e.net), 6), len(e.victims)) for e in found]
+    return spark.createDataFrame(rows, "name string, gain double, loss double, net double, n_victims int")
+
+
+@query
+def l_payoff_node(spark, sf_dir):
+    """Payoff of the nodes below the root, over violating rules of at most two antecedent items at rho 0.3."""
+    data, t, live, cut = _first_cut(spark, sf_dir)
+    support = data.catalog().support
+    out = src.fold(suppress.apply_mapping(data.folded(), cut.published() | {s: s for s in live}))
+    found, _ = rules.band_violators(out, live, Fraction(3, 10), 1, 2)
+    left = spark.createDataFrame([(n, t.names[n], float(t.residual(n, support))) for n in sorted(cut.nodes)], "node int, name string, residual double")
+    return loss.payoff_node(found, left).select("name", "n_rules", F.round("residual", 6).alias("residual"), F.round("payoff", 6).alias("payoff"))
+
+
 # Workloads: a query for every grid point, and the points of the SQL of w_length, w_rho, w_fanout and w_share together
 
 
@@ -605,6 +669,20 @@ def x_table1_sars(spark, sf_dir):
     return rules.sar_profile(t.folded(), t.catalog().sensitive, 0.5)
 
 
+@query
+def x_table1_trie(spark, sf_dir):
+    """Nodes of the set-enumeration tree over the worked baskets, by depth."""
+    level = count_levels(src.table_1(spark).folded(), 1, 5)
+    return level.groupBy(F.size("chosen").alias("depth")).agg(F.count("*").alias("n_nodes"), F.sum("n").alias("support"))
+
+
+@query
+def x_table1_covers(spark, sf_dir):
+    t = src.table_1(spark)
+    found, _ = names_of(t.items, "chosen")
+    return rules.cover_levels(t.baskets, 2).select(found.alias("itemset"), F.col("n").alias("tx_support"))
+
+
 @query
 def x_table1_suppress(spark, sf_dir):
     t = src.table_1(spark)
@@ -671,6 +749,36 @@ def st_frozen(spark, sf_dir):
     return out.groupBy(F.size("items").alias("n_items")).agg(F.count("*").alias("n"))
 
 
+def _day_baskets(spark, sf_dir):
+    """User-days of event types, with their sensitive type, and the days as a stream would bring them."""
+    data = src.dataset(spark, sf_dir, "E7b", max_len=None)
+    return data, data.catalog().sensitive, src.fold(data.baskets)
+
+
+@query
+def st_drift(spark, sf_dir):
+    """Rules at or above 0.4 that the monitor finds once it has seen every event of the stream."""
+    data, sensitive, _ = _day_baskets(spark, sf_dir)
+    number = {v: k for k, v in data.catalog().names.items()}
+    table = F.create_map(*[F.lit(x) for name, i in number.items() for x in (name, i)])
+    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
+    monitor = frozen.DriftMonitor(f"{folder}/drift-{uuid4().hex}", sensitive, "0.4")
+    batches = _event_stream(spark, sf_dir).select(F.concat_ws(":", F.col("user_id").cast("string"), F.to_date("ts").cast("string")).alias("basket_id"), F.element_at(table, F.col("event_type")).alias("item"))
+    days = lambda batch: batch.groupBy("basket_id").agg(F.array_sort(F.collect_set("item")).alias("items")).withColumn("weight", F.lit(1).cast("long"))
+    run = batches.writeStream.foreachBatch(lambda batch, epoch: monitor(days(batch), epoch)).trigger(availableNow=True).start()
+    run.awaitTermination()
+    return spark.createDataFrame([(n,) for _, n in monitor.alerts[-1:]], "n_rules long")
+
+
+@query
+def st_release(spark, sf_dir):
+    """A safe quarantine joins what is published: baskets without the sensitive type."""
+    data, sensitive, days = _day_baskets(spark, sf_dir)
+    hidden = src.fold(suppress.hide_all_sensitive(data).apply(data.baskets))
+    out = frozen.release(hidden.where(F.size("items") > 2), hidden.where(F.size("items") <= 2), sensitive, "0.3")
+    return out.groupBy(F.size("items").alias("n_items")).agg(F.sum("weight").alias("n"))
+
+
 # Baskets of every length, where the query's own SQL stops at five items (r_noisy: three)
 
 SHORT = (
