@@ -6,9 +6,10 @@ from fractions import Fraction
 from math import comb
 
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions.itemsets import count_level, count_levels, exact, ids, touches
+from ..functions.itemsets import count_levels, exact, ids, touches
 
 
 #: Antecedent sizes are counted in one pass while that makes at most this many itemsets a basket on average.
@@ -59,30 +60,32 @@ def cover_levels(baskets: DataFrame, size: int, buckets: int = 64) -> DataFrame:
     return level.groupBy(F.concat("head", F.array("last")).alias("chosen")).agg(F.sum(F.size("cover")).alias("n"))
 
 
-def level_size(baskets: DataFrame, size: int) -> int:
-    """Rows that expansion to ``size`` items makes, counted exactly before it runs."""
-    n = F.size("items").cast("double")
-    ways = F.lit(1.0)
-    for k in range(size):
-        ways = ways * (n - k) / (k + 1)
-    return int(baskets.where(F.size("items") >= size).agg(F.sum(ways)).first()[0] or 0)
+def rules_between(baskets: DataFrame, sensitive, low: int, high: int, antecedent_domain: str = "all", new=None, keys: tuple[str, ...] = (), heads: str | None = None) -> DataFrame:
+    """Rules with ``low`` to ``high`` antecedent items and one sensitive consequent, support at least one.
 
-
-def sensitive_rules(baskets: DataFrame, sensitive, size: int, antecedent_domain: str = "all", new=None, keys: tuple[str, ...] = ()) -> DataFrame:
-    """Rules with ``size`` antecedent items and one sensitive consequent, support at least one.
-
-    ``new`` restricts to antecedents that touch those ids.
+    ``new`` restricts to antecedents that touch those ids, ``heads`` to those with a leading item of their
+    basket. Itemsets are made and counted once; each then stands as an antecedent and as the union of a rule for
+    each of its sensitive items, and the two meet by antecedent without a join.
     """
-    chosen, tail = F.col("chosen"), F.col("tail")
-    held = touches(chosen, new) if new is not None else None
-    may = touches(F.concat(chosen, tail), new) if new is not None else F.lit(True)
-    domain = F.lit(True) if antecedent_domain == "all" else ~touches(chosen, sensitive)
-    ants = count_level(baskets, size, *keys, keep=domain if held is None else domain & held, reach=may)
-    unions = count_level(baskets, size + 1, *keys, keep=touches(chosen, sensitive) if held is None else touches(chosen, sensitive) & held, reach=touches(F.concat(chosen, tail), sensitive) & may)
-    rules = unions.select(*keys, F.col("chosen").alias("itemset"), F.col("n").alias("sup_both"), F.explode(F.array_intersect("chosen", ids(sensitive))).alias("consequent"))
-    rules = rules.withColumn("antecedent", F.array_remove("itemset", F.col("consequent")))
-    joined = rules.join(ants.select(*keys, F.col("chosen").alias("antecedent"), F.col("n").alias("sup_ant")), [*keys, "antecedent"])
-    return joined.select(*keys, "itemset", "antecedent", "consequent", "sup_both", "sup_ant", (F.col("sup_both") / F.col("sup_ant")).alias("conf"))
+    chosen, none = F.col("chosen"), F.array().cast("array<int>")
+    as_antecedent = F.size(chosen) <= high
+    as_union = (F.size(chosen) > low) & touches(chosen, sensitive)
+    if antecedent_domain != "all":
+        as_antecedent &= ~touches(chosen, sensitive)
+    fresh = touches(chosen, new) if new is not None else F.lit(True)
+    counts = count_levels(baskets, low, high + 1, *keys, heads=heads, keep=(as_antecedent | as_union) & fresh)
+    # 0, which is no item, marks the antecedent itself.
+    roles = F.concat(F.when(as_antecedent, F.array(F.lit(0))).otherwise(none), F.when(as_union, F.array_intersect(chosen, ids(sensitive))).otherwise(none))
+    rows = counts.select(*keys, "chosen", "n", F.explode(roles).alias("consequent"))
+    rows = rows.select(*keys, F.when(F.col("consequent") == 0, chosen).otherwise(F.array_remove(chosen, F.col("consequent"))).alias("antecedent"), "consequent", "n")
+    own = F.max(F.when(F.col("consequent") == 0, F.col("n"))).over(W.partitionBy(*keys, "antecedent"))
+    met = rows.withColumn("sup_ant", own).where((F.col("consequent") != 0) & F.col("sup_ant").isNotNull())
+    return met.select(*keys, F.array_sort(F.concat("antecedent", F.array("consequent"))).alias("itemset"), "antecedent", "consequent", F.col("n").alias("sup_both"), "sup_ant", (F.col("n") / F.col("sup_ant")).alias("conf"))
+
+
+def sensitive_rules(baskets: DataFrame, sensitive, size: int, antecedent_domain: str = "all", new=None) -> DataFrame:
+    """The rules of one antecedent size."""
+    return rules_between(baskets, sensitive, size, size, antecedent_domain, new)
 
 
 def last_of_band(baskets: DataFrame, sensitive, level: int, max_size: int | None = None, budget: int | None = None, heads: str | None = None) -> tuple[int | None, int]:
@@ -109,18 +112,10 @@ def last_of_band(baskets: DataFrame, sensitive, level: int, max_size: int | None
     return last, deep
 
 
-def band_violators(baskets: DataFrame, sensitive, rho: Fraction, low: int, high: int, strict: bool = True, keys: tuple[str, ...] = (), heads: str | None = None) -> tuple[DataFrame, DataFrame]:
-    """(itemset, n_rules) of the unions of violating rules with ``low`` to ``high`` antecedent items.
-
-    Also gives the counts it reads twice, which are persisted: free them after use.
-    """
-    useful = (F.size("chosen") <= high) | touches(F.col("chosen"), sensitive)
-    counts = count_levels(baskets, low, high + 1, *keys, heads=heads, keep=useful).persist()
-    unions = counts.where((F.size("chosen") > low) & touches(F.col("chosen"), sensitive))
-    rules = unions.select(*keys, F.col("chosen").alias("itemset"), F.col("n").alias("sup_both"), F.explode(F.array_intersect("chosen", ids(sensitive))).alias("consequent"))
-    rules = rules.withColumn("antecedent", F.array_remove("itemset", F.col("consequent")))
-    joined = rules.join(counts.select(*keys, F.col("chosen").alias("antecedent"), F.col("n").alias("sup_ant")), [*keys, "antecedent"])
-    return joined.where(breaks(rho, strict)).groupBy(*keys, "itemset").agg(F.count("*").alias("n_rules")), counts
+def band_violators(baskets: DataFrame, sensitive, rho: Fraction, low: int, high: int, strict: bool = True, keys: tuple[str, ...] = (), heads: str | None = None) -> DataFrame:
+    """(itemset, n_rules) of the unions of violating rules with ``low`` to ``high`` antecedent items."""
+    found = rules_between(baskets, sensitive, low, high, keys=keys, heads=heads).where(breaks(rho, strict))
+    return found.groupBy(*keys, "itemset").agg(F.count("*").alias("n_rules"))
 
 
 def breaks(rho: Fraction, strict: bool = True) -> Column:
@@ -136,25 +131,16 @@ def prior_rules(baskets: DataFrame, sensitive) -> DataFrame:
     return own.crossJoin(F.broadcast(total)).select(F.array("item_id").alias("itemset"), F.array().cast("array<int>").alias("antecedent"), F.col("item_id").alias("consequent"), F.col("support").alias("sup_both"), "sup_ant", (F.col("support") / F.col("sup_ant")).alias("conf"))
 
 
-def longest(baskets: DataFrame, sensitive) -> int:
-    """Items of the longest basket that still has a sensitive item (0 if none)."""
-    return baskets.where(touches(F.col("items"), sensitive)).agg(F.max(F.size("items"))).first()[0] or 0
-
-
 def violations(baskets: DataFrame, sensitive, rho, strict: bool = True, max_size: int | None = None, antecedent_domain: str = "all", include_empty: bool = False, fail_fast: bool = False, budget: int | None = None) -> DataFrame:
-    """All rules at or above rho, level by level; with ``fail_fast`` of the first level that has any."""
+    """All rules at or above rho, by antecedent size; with ``fail_fast`` of the first sizes, counted together, that have any."""
     rho = exact(rho)
     test = breaks(rho, strict)
-    top = longest(baskets, sensitive) - 1
-    top = top if max_size is None else min(top, max_size)
-    out = prior_rules(baskets, sensitive).where(test if include_empty else F.lit(False))
-    for size in range(1, top + 1):
-        if budget is not None and (rows := level_size(baskets, size + 1)) > budget:
-            raise LevelBudgetExceeded(f"level {size} would make {rows} itemset rows")
-        found = sensitive_rules(baskets, sensitive, size, antecedent_domain).where(test)
+    out, level = prior_rules(baskets, sensitive).where(test if include_empty else F.lit(False)), 1
+    while (band := last_of_band(baskets, sensitive, level, max_size, budget))[0] is not None:
+        found = rules_between(baskets, sensitive, level, band[0], antecedent_domain).where(test)
         if fail_fast and not found.isEmpty():
             return found
-        out = out.unionByName(found)
+        out, level = out.unionByName(found), band[0] + 1
     return out
 
 
@@ -179,11 +165,11 @@ def quick_violation(baskets: DataFrame, sensitive, rho) -> DataFrame:
 def sar_profile(baskets: DataFrame, sensitive, rho, max_size: int | None = None) -> DataFrame:
     """(size, n_sar, n_violating) of each antecedent size."""
     test = breaks(exact(rho))
-    top = longest(baskets, sensitive) - 1
-    out = None
-    for size in range(1, (top if max_size is None else min(top, max_size)) + 1):
-        row = sensitive_rules(baskets, sensitive, size).agg(F.count("*").alias("n_sar"), F.count_if(test).alias("n_violating")).select(F.lit(size).alias("size"), "n_sar", "n_violating")
-        out = row if out is None else out.unionByName(row)
+    out, level = None, 1
+    while (band := last_of_band(baskets, sensitive, level, max_size))[0] is not None:
+        rows = rules_between(baskets, sensitive, level, band[0]).groupBy(F.size("antecedent").alias("size")).agg(F.count("*").alias("n_sar"), F.count_if(test).alias("n_violating"))
+        out = rows if out is None else out.unionByName(rows)
+        level = band[0] + 1
     return out if out is not None else baskets.sparkSession.createDataFrame([], "size int, n_sar long, n_violating long")
 
 

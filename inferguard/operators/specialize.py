@@ -72,12 +72,12 @@ def evaluate_splits(baskets: DataFrame, sensitive: set[int], tree: Hierarchy, cu
         last, deep = last_of_band(now, sensitive, level, max_size, budget, heads="heads")
         if last is None:
             break
-        found, counts = band_violators(now, sensitive, rho, level, last, keys=("cand",), heads="heads")
+        found = band_violators(now, sensitive, rho, level, last, keys=("cand",), heads="heads").persist()
         some = few(found)
         for x in candidates:
             mine = None if some is None else [r for r in some if r["cand"] == x]
             chosen[x] += [i for _, i in level_picks(found.where(F.col("cand") == x).drop("cand"), picker, level, last, True, mine)]
-        counts.unpersist()
+        found.unpersist()
         if last == deep:
             break
         level = last + 1

@@ -161,9 +161,9 @@ def greedy_victims(baskets: DataFrame, sensitive, rho: Fraction, picker: Picker,
         now = fold(baskets.withColumn("items", without(F.col("items"), gone))).persist()
         last, deep = last_of_band(now, alive, level, max_size, budget)
         if last is not None:
-            found, counts = band_violators(now, alive, rho, level, last, strict)
+            found = band_violators(now, alive, rho, level, last, strict).persist()
             out += level_picks(found, picker, level, last, refresh, few(found))
-            counts.unpersist()
+            found.unpersist()
         now.unpersist()
         if last is None or last == deep:
             return out

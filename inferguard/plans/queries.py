@@ -401,7 +401,7 @@ def s_select_only(spark, sf_dir):
 def s_violator_index(spark, sf_dir):
     """Each item's violating rules of at most three antecedent items at rho 0.3, and its transactions."""
     data = e1(spark, sf_dir, max_len=None)
-    found, _ = rules.band_violators(data.folded(), data.catalog().sensitive, Fraction(3, 10), 1, 3)
+    found = rules.band_violators(data.folded(), data.catalog().sensitive, Fraction(3, 10), 1, 3)
     return loss.payoff(found, data.items).where("n_rules > 0").select("item", "n_rules", "support")
 
 
@@ -430,7 +430,7 @@ def l_payoff_node(spark, sf_dir):
     data, t, live, cut = _first_cut(spark, sf_dir)
     support = data.catalog().support
     out = src.fold(suppress.apply_mapping(data.folded(), cut.published() | {s: s for s in live}))
-    found, _ = rules.band_violators(out, live, Fraction(3, 10), 1, 2)
+    found = rules.band_violators(out, live, Fraction(3, 10), 1, 2)
     left = spark.createDataFrame([(n, t.names[n], float(t.residual(n, support))) for n in sorted(cut.nodes)], "node int, name string, residual double")
     return loss.payoff_node(found, left).select("name", "n_rules", F.round("residual", 6).alias("residual"), F.round("payoff", 6).alias("payoff"))
 
