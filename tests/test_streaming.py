@@ -13,7 +13,7 @@ def rows_of(df):
     return sorted(tuple(r) for r in df.collect())
 
 
-@pytest.mark.parametrize("name", ["st_frozen", "st_session_support", "st_window_support"])
+@pytest.mark.parametrize("name", ["st_frozen", "st_session_support", "st_window_support", "st_sliding_support"])
 def test_no_stream_result_in_the_driver(spark, name):
     got = queries.REGISTRY[name](spark, SF)
     assert not spark.catalog.tableExists(name)
