@@ -36,3 +36,15 @@ def test_several_batches(spark, tmp_path):
     (tmp_path / "none").mkdir()
     nothing = spark.readStream.schema("item_id int").parquet(str(tmp_path / "none"))
     assert frozen.run_available(nothing, str(tmp_path / "empty")).count() == 0
+
+
+def test_drift_says_when_no_rule_is_left(spark, tmp_path, monkeypatch):
+    bad = spark.createDataFrame([([1, 2], 1)], "items array<int>, weight long")
+    good = spark.createDataFrame([([2], 9)], "items array<int>, weight long")
+    monitor = frozen.DriftMonitor(str(tmp_path), {1}, "0.4")
+    monitor(bad, 0)
+    assert monitor.n_rules == 1
+    monitor(good, 1)
+    assert monitor.n_rules == 0 and monitor.alerts == [(0, 1)]
+    monkeypatch.setattr(frozen, "violations", lambda baskets, *_, **__: baskets.where("false"))
+    assert rows_of(queries.REGISTRY["st_drift"](spark, SF)) == [(0,)]
