@@ -1,5 +1,8 @@
 """Streams: results in shared files instead of the driver's memory, and what they give."""
 
+from pathlib import Path
+from urllib.parse import urlparse
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -20,6 +23,26 @@ def test_no_stream_result_in_the_driver(spark, name):
     assert all(name in f for f in got.inputFiles()) and got.inputFiles()
 
 
+@pytest.mark.parametrize("name", ["st_session_support"])
+def test_no_stream_state_on_the_heap(spark, name):
+    own = {k: spark.conf.get(k, None) for k in frozen.STATE}
+    got = queries.REGISTRY[name](spark, SF)
+    folder = Path(urlparse(got.inputFiles()[0]).path.partition("/rows/")[0])
+    kinds = {f.suffix for f in folder.glob("state/state/*/[0-9]*/**/*") if f.is_file() and not f.name.startswith(".")}
+    assert ".changelog" in kinds and ".delta" not in kinds
+    assert own == {k: spark.conf.get(k, None) for k in frozen.STATE}
+
+
+def test_sessions_grow_over_batches(spark, tmp_path):
+    for k, at in enumerate(("00:00", "09:00", "05:00", "20:00")):
+        row = spark.createDataFrame([(7, f"2024-01-01 {at}:00", f"e{k}")], "user_id long, ts string, event_type string")
+        row.withColumn("ts", F.col("ts").cast("timestamp")).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    rows = spark.readStream.schema("user_id long, ts timestamp, event_type string").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    df = frozen.stream_baskets(rows, "1 day", gap="6 hours", watermark="3650 days")
+    got = frozen.run_available(df, str(tmp_path / "out"), "complete")
+    assert rows_of(got.select("items")) == [(["e0", "e1", "e2"],), (["e3"],)]
+
+
 def test_frozen_keeps_every_event(spark):
     events = spark.read.parquet(f"{SF}/events.parquet")
     want = events.groupBy(F.when(F.col("event_type") == "error", 0).otherwise(1).alias("n_items")).count()
