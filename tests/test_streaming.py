@@ -23,7 +23,7 @@ def test_no_stream_result_in_the_driver(spark, name):
     assert all(name in f for f in got.inputFiles()) and got.inputFiles()
 
 
-@pytest.mark.parametrize("name", ["st_session_support", "st_window_support"])
+@pytest.mark.parametrize("name", ["st_session_support", "st_window_support", "st_sliding_support"])
 def test_no_stream_state_on_the_heap(spark, name):
     own = {k: spark.conf.get(k, None) for k in frozen.STATE}
     got = queries.REGISTRY[name](spark, SF)
