@@ -33,6 +33,44 @@ def test_no_stream_state_on_the_heap(spark, name):
     assert own == {k: spark.conf.get(k, None) for k in frozen.STATE}
 
 
+@pytest.mark.parametrize("name", ["st_window_support"])
+def test_no_set_is_built_in_the_stream(spark, monkeypatch, name):
+    plans, run = [], frozen.run_available
+
+    def seen(stream, *more):
+        plans.append(stream._jdf.queryExecution().logical().toString())
+        return run(stream, *more)
+
+    monkeypatch.setattr(frozen, "run_available", seen)
+    queries.REGISTRY[name](spark, SF)
+    assert len(plans) == 1 and "collect_" not in plans[0]
+
+
+def test_few_stores_in_one_process(spark, tmp_path):
+    own = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.createDataFrame([(k,) for k in range(99)], "item_id int").coalesce(1).write.parquet(str(tmp_path / "in"))
+    rows = spark.readStream.schema("item_id int").parquet(str(tmp_path / "in"))
+    try:
+        spark.conf.set("spark.sql.shuffle.partitions", "40")
+        assert frozen.run_available(rows.dropDuplicates(), str(tmp_path / "out")).count() == 99
+        assert spark.conf.get("spark.sql.shuffle.partitions") == "40"
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", own)
+    assert len(list((tmp_path / "out/state/state/0").glob("[0-9]*"))) == 2 * spark.sparkContext.defaultParallelism
+
+
+@pytest.mark.parametrize("slide, want", [(None, [(0, 1), (1, 2), (2, 1)]), ("1 day", [(0, 2), (1, 4), (2, 2)])])
+def test_items_of_a_window_over_batches(spark, tmp_path, slide, want):
+    batches = ([(7, "02 01", "b"), (7, "02 09", "b"), (8, "02 01", None)], [(7, "05 01", "b")], [(7, "02 20", "a"), (7, "02 21", "b"), (None, "02 01", "a")])
+    for k, batch in enumerate(batches):
+        df = spark.createDataFrame([(u, f"2024-01-{at}:00:00", e) for u, at, e in batch], "user_id long, ts string, event_type string")
+        df.withColumn("ts", F.col("ts").cast("timestamp")).coalesce(1).write.mode("append").parquet(str(tmp_path / f"in/part={k}"))
+    rows = spark.readStream.schema("user_id long, ts timestamp, event_type string").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    stream = frozen.stream_items(rows, "2 days" if slide else "1 day", slide)
+    sizes = frozen.basket_sizes(frozen.run_available(stream, str(tmp_path / "out")))
+    assert rows_of(sizes.groupBy("n_items").count()) == want
+
+
 def test_sessions_grow_over_batches(spark, tmp_path):
     for k, at in enumerate(("00:00", "09:00", "05:00", "20:00")):
         row = spark.createDataFrame([(7, f"2024-01-01 {at}:00", f"e{k}")], "user_id long, ts string, event_type string")
