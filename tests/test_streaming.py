@@ -33,7 +33,7 @@ def test_no_stream_state_on_the_heap(spark, name):
     assert own == {k: spark.conf.get(k, None) for k in frozen.STATE}
 
 
-@pytest.mark.parametrize("name", ["st_window_support"])
+@pytest.mark.parametrize("name", ["st_window_support", "st_sliding_support"])
 def test_no_set_is_built_in_the_stream(spark, monkeypatch, name):
     plans, run = [], frozen.run_available
 
