@@ -15,6 +15,9 @@ import numpy as np
 #: subsets and listed violators that one task takes at most.
 NODES, BESIDE, ITEMS, PARTS, COUNTS, LISTED = 62, 22, 10_000_000, 1_000_000, 1 << 29, 20_000_000
 
+#: Baskets times nodes of a candidate that one task holds as a table.
+CELLS = 200_000_000
+
 #: Up to so many nodes, supports of all their sets are counted once; of more, beside each sensitive part.
 ONCE = 20
 
@@ -78,6 +81,51 @@ def loses(rows: list, weights: list[int], heads: set[int], sensitive: frozenset[
     return None
 
 
+def certain(rows: list, weights: list[int], heads: set[int], sensitive: frozenset[int], rho: Fraction, picker) -> list[int] | None:
+    """The victims where any node costs more than all sensitive items together; None where they depend on the order of picks.
+
+    Then no node is ever picked, and an item that follows from nodes alone must go. The others stay if no basket
+    has one beside another sensitive item. Each basket's sets of nodes are counted by themselves, for any number of nodes.
+    """
+    with_item: dict[int, list[int]] = {}
+    crowded = set()
+    for r, items in enumerate(rows):
+        secret = [int(i) for i in items if i in sensitive]
+        for s in secret:
+            with_item.setdefault(s, []).append(r)
+        crowded |= set(secret) if len(secret) > 1 else set()
+    place = {n: k for k, n in enumerate(sorted({int(i) for items in rows for i in items} - sensitive))}
+    dear = min((picker.price[n] for n in place if picker.may(n)), default=None)
+    if not all(map(picker.may, with_item)) or dear is not None and dear <= sum(picker.price[s] for s in with_item) or len(rows) * len(place) > CELLS:
+        return None
+    cell = np.zeros((len(rows), len(place)), dtype=np.uint8)
+    for r, items in enumerate(rows):
+        cell[r, [place[i] for i in items if i in place]] = 1
+    weight, out = np.array(weights, dtype=np.int64), []
+    for s, mine in sorted(with_item.items()):
+        must = False
+        for whole in (True, False):
+            for r in mine:
+                nodes = [int(i) for i in rows[r] if i in place]
+                if must or heads.isdisjoint(nodes):
+                    continue
+                if whole:
+                    full = cell[:, [place[n] for n in nodes]].all(axis=1)
+                    both, own = np.array([weight[mine][full[mine]].sum()]), np.array([weight[full].sum()])
+                elif len(nodes) > BESIDE:
+                    return None
+                else:
+                    held = cell[:, [place[n] for n in nodes]] @ (1 << np.arange(len(nodes)))
+                    fresh = spread(list(range(len(nodes)))) & sum(1 << k for k, n in enumerate(nodes) if n in heads) != 0
+                    both, own = (over_supersets(np.bincount(h, weights=w, minlength=1 << len(nodes)).astype(np.int64))[fresh] for h, w in ((held[mine], weight[mine]), (held, weight)))
+                must = bool(((both > 0) & (both * rho.denominator >= own * rho.numerator)).any())
+        if must:
+            out.append(s)
+        elif s in crowded:
+            return None
+    return out
+
+
 class SplitRules:
     """The violating itemsets of one candidate, by level; None of them if the limits above are passed."""
 
@@ -206,6 +254,8 @@ def split_victims(rows: list, weights: list[int], heads, sensitive, rho: Fractio
     """The picks of one candidate's baskets, None if a limit is passed; with ``enough``, of a loss like that some sensitive items may stand for them."""
     if enough is not None and (found := loses(rows, weights, set(heads), frozenset(sensitive), rho, picker, max_size, enough)) is not None:
         return found
+    if max_size is None and (found := certain(rows, weights, set(heads), frozenset(sensitive), rho, picker)) is not None:
+        return found
     try:
         return SplitRules(rows, weights, set(heads), frozenset(sensitive), rho).victims(picker, max_size, enough)
     except OverflowError:
